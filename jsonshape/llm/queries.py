@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from jsonshape.llm import mixing, packing, quality, sharding
-from jsonshape.llm.common import table
+from jsonshape.llm import jaccard, mixing, packing, quality, sharding, topk, warc
+from jsonshape.llm.common import new_path, table
 
 
 def tokenizer_file() -> str:
@@ -28,11 +28,25 @@ def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", F.col("slot").cast("long"), F.lit(None).cast("int").alias("grown_shard"))
 
 
+def op6_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path = new_path(spark, "warc")
+    warc.write(warc.captures(table(spark, sf_dir, "pages"), min_bytes=0), path)
+    return warc.page_digests(warc.assemble(warc.read(spark, path)))
+
+
+def op7_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk.search(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0, k=5)
+
+
 def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = quality.assess(table(spark, sf_dir, "documents"))
     names = {"n_words": "_q_words", "word_chars": "_q_word_chars", "n_symbols": "_q_symbols", "n_dup_lines": "_q_dup_lines", "n_repeat_words": "_q_repeat_words", "base_failed": "_q_base_failed", "kept": "_q_kept", "removed_words": "_q_removed"}
     return out.select("doc_id", *[F.col(v).alias(k) for k, v in names.items()])
 
 
-QUERIES = {f.__name__: f for f in (op3_packing, op4_mixing, op5_sharding, op8_quality)}
+def op9_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.link(table(spark, sf_dir, "documents"), k=3, percent=90)
+
+
+QUERIES = {f.__name__: f for f in (op3_packing, op4_mixing, op5_sharding, op6_warc, op7_topk, op8_quality, op9_jaccard)}
 ORACLES: dict[str, str] = {}
