@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from jsonshape.llm import jaccard, mixing, packing, quality, sharding, topk, warc
+from jsonshape.llm import chaining, jaccard, mixing, packing, quality, sharding, topk, warc
 from jsonshape.llm.common import new_path, table
 
 
@@ -48,5 +48,9 @@ def op9_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard.link(table(spark, sf_dir, "documents"), k=3, percent=90)
 
 
-QUERIES = {f.__name__: f for f in (op3_packing, op4_mixing, op5_sharding, op6_warc, op7_topk, op8_quality, op9_jaccard)}
+def op10_chaining(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chaining.passages(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op3_packing, op4_mixing, op5_sharding, op6_warc, op7_topk, op8_quality, op9_jaccard, op10_chaining)}
 ORACLES: dict[str, str] = {}
