@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from jsonshape.llm import chaining, jaccard, mixing, packing, quality, sharding, topk, warc
+from jsonshape.llm import chaining, jaccard, maxent, mixing, packing, quality, sharding, topk, warc
 from jsonshape.llm.common import new_path, table
 
 
@@ -15,6 +15,10 @@ def tokenizer_file() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def op2_maxent(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return maxent.score(table(spark, sf_dir, "documents"))
+
+
 def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), tokenizer_file, end_id=2, window=4096)
 
@@ -52,5 +56,5 @@ def op10_chaining(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chaining.passages(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op3_packing, op4_mixing, op5_sharding, op6_warc, op7_topk, op8_quality, op9_jaccard, op10_chaining)}
+QUERIES = {f.__name__: f for f in (op2_maxent, op3_packing, op4_mixing, op5_sharding, op6_warc, op7_topk, op8_quality, op9_jaccard, op10_chaining)}
 ORACLES: dict[str, str] = {}
