@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from jsonshape.llm import chaining, jaccard, maxent, mixing, packing, quality, sharding, topk, warc
+from jsonshape.llm import chaining, jaccard, licenses, maxent, mixing, packing, quality, sharding, topk, warc
 from jsonshape.llm.common import new_path, table
 
 
@@ -15,6 +15,15 @@ def tokenizer_file() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def op1_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The tables have no file names: a document's path is its source, its thousand and its hundred; those with a
+    notice of their own speak for their directory."""
+    path = F.concat_ws("/", F.coalesce("source", F.lit("")), F.floor(F.col("doc_id") / 1000), F.floor(F.col("doc_id") / 100), F.concat(F.col("doc_id").cast("string"), F.lit(".txt")))
+    docs = table(spark, sf_dir, "documents").select("doc_id", path.alias("path"), "text")
+    out = licenses.inherit(licenses.scan(docs, keep=("doc_id", "path")), speaks=F.lit(True))
+    return out.select("doc_id", "path", "license", "origin", "cosine", "levels_up")
+
+
 def op2_maxent(spark: SparkSession, sf_dir: str) -> DataFrame:
     return maxent.score(table(spark, sf_dir, "documents"))
 
@@ -56,5 +65,5 @@ def op10_chaining(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chaining.passages(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op2_maxent, op3_packing, op4_mixing, op5_sharding, op6_warc, op7_topk, op8_quality, op9_jaccard, op10_chaining)}
+QUERIES = {f.__name__: f for f in (op1_licenses, op2_maxent, op3_packing, op4_mixing, op5_sharding, op6_warc, op7_topk, op8_quality, op9_jaccard, op10_chaining)}
 ORACLES: dict[str, str] = {}
