@@ -1,4 +1,4 @@
-"""Sums of fixed-size numpy arrays over all partitions."""
+"""Sums of fixed-size numpy arrays over all partitions, and a Bloom filter made by one."""
 
 from __future__ import annotations
 
@@ -14,11 +14,12 @@ from pyspark.sql import functions as F
 SHAPE = "chunk int, part int, data binary"
 
 
-def sum_arrays(df: DataFrame, local: Callable[[Iterator[pa.RecordBatch]], np.ndarray], size: int, dtype: str, chunks: int = 32) -> np.ndarray:
+def sum_arrays(df: DataFrame, local: Callable[[Iterator[pa.RecordBatch]], np.ndarray], size: int, dtype: str, chunks: int = 32, combine: Callable[[np.ndarray, np.ndarray], np.ndarray] = np.add) -> np.ndarray:
     """The sum over partitions of local(batches), arrays of `size` numbers.
 
     Arrays travel in compressed chunks and meet in two stages of fan-in sqrt(partitions), so no task gathers those of
-    all partitions; what reaches the driver is one array. Addition is in double precision and in order of partition.
+    all partitions; what reaches the driver is one array. Addition is in double precision and in order of partition;
+    `combine` may be another associative operation, such as np.bitwise_or.
     """
     fan = max(1, int(df.rdd.getNumPartitions() ** 0.5))
     step = -(-size // chunks)
@@ -37,7 +38,7 @@ def sum_arrays(df: DataFrame, local: Callable[[Iterator[pa.RecordBatch]], np.nda
         z, total = zstandard.ZstdDecompressor(), None
         for d in t.sort_by("part").column("data"):
             x = np.frombuffer(z.decompress(d.as_py()), dtype)
-            total = x.astype(np.float64) if total is None else total + x
+            total = (x.astype(np.float64) if combine is np.add else x) if total is None else combine(total, x)
         return pa.Table.from_batches([packed([(t.column("chunk")[0].as_py(), min(t.column("part").to_pylist()), total.astype(dtype))])])
 
     rows = df.mapInArrow(emit, SHAPE).withColumn("slot", F.col("part") % fan)
@@ -48,3 +49,32 @@ def sum_arrays(df: DataFrame, local: Callable[[Iterator[pa.RecordBatch]], np.nda
         got = np.frombuffer(z.decompress(r.data), dtype)
         out[r.chunk * step : r.chunk * step + len(got)] = got
     return out
+
+
+BLOOM_BITS = 25
+
+
+def bloom_cells(ids: np.ndarray) -> list[np.ndarray]:
+    with np.errstate(over="ignore"):
+        h = ids.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+        h ^= h >> np.uint64(29)
+        h *= np.uint64(0xBF58476D1CE4E5B9)
+    return [((h >> np.uint64(s)) & np.uint64((1 << BLOOM_BITS) - 1)).astype(np.int64) for s in (0, 19, 38)]
+
+
+def bloom(ids: DataFrame) -> np.ndarray:
+    """A filter of 4 MB, whatever the number of ids (one long column): it never misses one; with many it lets more through."""
+
+    def local(batches: Iterator[pa.RecordBatch]) -> np.ndarray:
+        bits = np.zeros(1 << BLOOM_BITS, bool)
+        for b in batches:
+            for c in bloom_cells(b.column(0).to_numpy()):
+                bits[c] = True
+        return np.packbits(bits)
+
+    return sum_arrays(ids, local, 1 << (BLOOM_BITS - 3), "uint8", combine=np.bitwise_or)
+
+
+def in_bloom(bits: np.ndarray, ids: np.ndarray) -> np.ndarray:
+    hits = [(bits[c >> 3] >> (7 - (c & 7)).astype(np.uint8)) & 1 for c in bloom_cells(ids)]
+    return (hits[0] & hits[1] & hits[2]).astype(bool)
