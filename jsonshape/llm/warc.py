@@ -57,7 +57,7 @@ def captures(pages: DataFrame, page_id: str = "page_id", url: str = "url", paylo
     return rows.join(shared, "sha1", "left").withColumn("first", F.when(~F.col("page_id").eqNullSafe(F.col("first")), F.col("first")))
 
 
-def write(caps: DataFrame, path: str, date: str = "2024-01-01T00:00:00Z", captures_per_file: int = 2000, compression: str = "none") -> None:
+def write(caps: DataFrame, path: str, date: str = "2024-01-01T00:00:00Z", captures_per_file: int = 2000, compression: str = "gzip") -> None:
     """Archives of captures() under `path`, in any file system Spark can write."""
     digest = F.concat(F.lit("sha1:"), base32_sha1(F.col("sha1")))
     me, to = record_id("response", F.col("page_id"), F.col("sha1")), record_id("response", F.col("first"), F.col("sha1"))
