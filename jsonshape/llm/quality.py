@@ -18,7 +18,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from jsonshape.llm.common import SPACE, WORD, words
+from jsonshape.llm.common import SPACE, WORD, stash, words
 
 LINE_SHARE, MIN_TEXTS, KEEP_SHARE = 0.05, 20, 0.3
 
@@ -65,21 +65,22 @@ def boilerplate(docs: DataFrame, host: str = "source", text: str = "text", line_
 def assess(docs: DataFrame, host: str = "source", text: str = "text", line_share: float = LINE_SHARE, min_texts: int = MIN_TEXTS, keep_share: float = KEEP_SHARE) -> DataFrame:
     """The input rows with `_q_` columns: statistics, base verdict, removed words, the cleaned text, `_q_kept`.
 
-    Hosts with boilerplate are few rows; Spark broadcasts them below its own threshold and else sorts and splits.
+    Hosts with boilerplate are a written table, so Spark knows its size: below its threshold it is broadcast and the
+    texts stay where they are, beyond it the join sorts and splits.
     """
     t = F.coalesce(F.col(text), F.lit(""))
     lines = has_word(F.split(t, "\n"))
     stats = (
-        docs.withColumn("_q_w", words(t))
-        .withColumn("_q_words", F.size("_q_w").cast("long"))
+        docs.withColumn("_q_counts", let(words(t), lambda w: F.struct(F.size(w).cast("long").alias("words"), repeat_words(w).alias("repeats"))))
+        .withColumn("_q_words", F.col("_q_counts.words"))
         .withColumn("_q_word_chars", (F.length(t) - F.regexp_count(t, F.lit(SPACE))).cast("long"))
         .withColumn("_q_symbols", F.regexp_count(t, F.lit(r"[#*$%&|<>]")).cast("long"))
         .withColumn("_q_dup_lines", (F.size(lines) - F.size(F.array_distinct(lines))).cast("long"))
-        .withColumn("_q_repeat_words", repeat_words(F.col("_q_w")))
+        .withColumn("_q_repeat_words", F.col("_q_counts.repeats"))
         .withColumn("_q_base_failed", (F.col("_q_words") < 10) | (100 * F.col("_q_repeat_words") > 20 * F.col("_q_words")))
-        .drop("_q_w")
+        .drop("_q_counts")
     )
-    bad = boilerplate(docs, host, text, line_share, min_texts).select(F.col("host").alias("_q_host"), F.col("lines").alias("_q_lines"))
+    bad = stash(boilerplate(docs, host, text, line_share, min_texts), "boilerplate").select(F.col("host").alias("_q_host"), F.col("lines").alias("_q_lines"))
     out = stats.join(bad, F.col(host).eqNullSafe(F.col("_q_host")), "left").drop("_q_host")
     stay = F.filter(F.split(t, "\n"), lambda x: ~(F.array_contains(F.col("_q_lines"), line_hash(x)) & x.rlike(WORD)))
     out = out.withColumn("_q_text", F.when(F.col("_q_lines").isNull(), t).otherwise(F.array_join(stay, "\n"))).drop("_q_lines")
@@ -89,5 +90,7 @@ def assess(docs: DataFrame, host: str = "source", text: str = "text", line_share
 
 def clean(docs: DataFrame, host: str = "source", text: str = "text", **limits: float) -> DataFrame:
     """The kept rows, boilerplate lines taken out of their text, other columns as they were."""
-    out = assess(docs, host, text, **limits).where("_q_kept")
-    return out.select(*[F.col("_q_text").alias(text) if c == text else F.col(f"`{c}`") for c in docs.columns])
+    out = assess(docs, host, text, **limits)
+    # a generator, since a filter would be pushed below the statistics and reckon them twice
+    kept = out.withColumn("_q_text", F.explode(F.when(F.col("_q_kept"), F.array("_q_text"))))
+    return kept.select(*[F.col("_q_text").alias(text) if c == text else F.col(f"`{c}`") for c in docs.columns])
