@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from jsonshape.llm import chaining, jaccard, licenses, maxent, mixing, packing, quality, sharding, topk, warc
-from jsonshape.llm.common import new_path, table
+from jsonshape.llm.common import new_path, stash, table
 
 
 def tokenizer_file() -> str:
@@ -44,7 +44,7 @@ def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op6_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = new_path(spark, "warc")
     warc.write(warc.captures(table(spark, sf_dir, "pages"), min_bytes=0), path)
-    return warc.page_digests(warc.assemble(warc.read(spark, path)))
+    return warc.page_digests(warc.assemble(stash(warc.read(spark, path), "records")))
 
 
 def op7_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
