@@ -17,7 +17,7 @@ class DiscoveryConfig:
     cover: str = "greedy"  # or "exact"
     merge_order: str = "reverse_discovery"  # or "forward", "size", "random"
     absorb_contained: bool = False
-    entity_scope: str = "collections"  # or "root"
+    entity_scope: str = "collections"  # root and collection elements; or "root", or "every_tuple"
     prune_nested: bool = True
     feature_depth: str = "paths"  # or "keys"
     sample_fraction: float = 1.0  # of records, for the path statistics only

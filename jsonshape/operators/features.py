@@ -27,6 +27,9 @@ def located(path: Column, rules: list[str]) -> Column:
 def instances(rows: DataFrame, rules: list[str], cfg: DiscoveryConfig) -> DataFrame:
     """type_key, n, scope, inst (concrete path text), fv: the vector of every object instance of every type."""
     x = rows.withColumn("x", located(F.col("path"), rules))
+    if cfg.entity_scope == "every_tuple":  # each node counts for every tuple above it, up to the innermost collection element
+        k = F.explode(F.sequence(F.col("x.depth"), F.size("path")))
+        x = x.withColumn("k", k).withColumn("x", F.struct(F.col("x.steps"), F.col("x.text"), F.concat(F.lit("$"), F.array_join(F.slice("x.steps", 1, F.col("k")), "")).alias("scope"), F.col("k").alias("depth"))).drop("k")
     if cfg.entity_scope == "root" or not cfg.prune_nested:
         root = x.withColumn("x", F.struct(F.col("x.steps"), F.col("x.text"), F.lit("$").alias("scope"), F.lit(0).alias("depth")))
         x = root if cfg.entity_scope == "root" else x.where("x.depth > 0").unionByName(root)
@@ -54,6 +57,16 @@ def dictionary(vecs: DataFrame) -> DataFrame:
     return vecs.select("scope", "n", F.explode("fv").alias("feature")).groupBy("scope", "feature").agg(F.sum("n").alias("n"))
 
 
+def dense(vecs: DataFrame, scope: str = "$", limit: int = 50_000) -> DataFrame:
+    """fv, n, bits of one scope: a byte of 0 or 1 per feature of its dictionary, for records with mostly mandatory fields."""
+    mine = vecs.where(F.col("scope") == scope)
+    names = [r.feature for r in dictionary(mine).orderBy(F.desc("n"), "feature").limit(limit + 1).collect()]
+    if len(names) > limit:
+        raise ValueError(f"more than {limit} features; keep the sparse encoding")
+    bits = F.transform(literal(names), lambda f: F.when(F.array_contains("fv", f), "1").otherwise("0"))
+    return mine.select("fv", "n", F.array_join(bits, "").cast("binary").alias("bits"))
+
+
 def memory(vecs: DataFrame) -> DataFrame:
     """scope, vectors, features, sparse_cells, dense_bytes."""
     wide = vecs.select("scope", F.explode("fv").alias("feature")).groupBy("scope").agg(F.countDistinct("feature").alias("features"))

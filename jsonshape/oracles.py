@@ -84,10 +84,10 @@ def key_entropy(w: str) -> str:
     )
 
 
-def collections(levels: list[tuple[str, str]]) -> str:
-    """levels: (path, relation with columns i (instance) and k (key)): closed forms over base columns."""
+def collections(levels: list[tuple[str, str, bool]]) -> str:
+    """levels: (path, relation with columns i (instance) and k (key, or length below `path|A`), dissimilar): closed forms over base columns."""
     parts = [
-        f"SELECT '{path}' AS path, 'O' AS kind, any_value(n) AS n, count(*) AS n_keys, round(greatest(0.0, -sum(c / n * ln(c / n))), 6) AS entropy, {'true' if unlike else 'false'} AS dissimilar, {'false' if unlike else '-sum(c / n * ln(c / n)) > 1'} AS is_collection FROM (SELECT k, count(*) AS c, any_value(total) AS n FROM (SELECT k, (SELECT count(DISTINCT i) FROM ({rel})) AS total FROM ({rel})) GROUP BY k)"
+        f"SELECT '{path.split('|')[0]}' AS path, '{path[-1] if '|' in path else 'O'}' AS kind, any_value(n) AS n, count(*) AS n_keys, round(greatest(0.0, -sum(c / n * ln(c / n))), 6) AS entropy, {'true' if unlike else 'false'} AS dissimilar, {'false' if unlike else '-sum(c / n * ln(c / n)) > 1'} AS is_collection FROM (SELECT k, count(*) AS c, any_value(total) AS n FROM (SELECT k, (SELECT count(DISTINCT i) FROM ({rel})) AS total FROM ({rel})) GROUP BY k)"
         for path, rel, unlike in levels
     ]
     return " UNION ALL ".join(parts)
@@ -150,6 +150,61 @@ ORACLES["collections_W5"] = collections(
         ("$.signatures.*", "SELECT doc_id AS i, (doc_id % 7)::VARCHAR AS k FROM documents", False),
     ]
 )
+_visit = "SELECT DISTINCT user_id || '/' || event_type || '/' || floor(epoch(ts) / 604800) AS v, strftime(ts, '%A') AS d, strftime(ts, '%H') AS h FROM events"
+ORACLES["collections_W4"] = collections(
+    [
+        ("$", _fields(f"SELECT DISTINCT v AS i FROM ({_visit})", ["user", "type", "time"]), True),
+        ("$.time", f"SELECT DISTINCT v AS i, d AS k FROM ({_visit})", False),
+        ("$.time.*", f"SELECT v || d AS i, h AS k FROM ({_visit})", False),
+    ]
+)
+_turn = "SELECT conv_id || '/' || turn || '/' || role || '/' || row_number() OVER () AS i FROM conversations"
+ORACLES["collections_W15"] = collections(
+    [
+        ("$", _fields("SELECT DISTINCT conv_id AS i FROM conversations", ["conv", "turns", "roles"]), True),
+        ("$.roles", "SELECT DISTINCT conv_id AS i, role AS k FROM conversations", False),
+        ("$.turns|A", "SELECT conv_id AS i, count(*) AS k FROM conversations GROUP BY 1", False),
+        ("$.turns[*]", _fields(_turn, ["role", "text"]), False),
+    ]
+)
+ORACLES["collections_W7b"] = collections([("$", _fields("SELECT vec_id AS i FROM embeddings", ["id", "v"]), True), ("$.v|A", "SELECT vec_id AS i, len(embedding) AS k FROM embeddings", False)])
+ORACLES["collections_W11"] = collections([("$|A", "SELECT n_nationkey AS i, 3 AS k FROM nation", True)])
+ORACLES["collections_W3_off"] = ORACLES["collections_W3"].replace("-sum(c / n * ln(c / n)) > 1", "false")
+
+
+def _nodes(counts: str, rows: list[tuple[str, str, str, str, str, str, str, str]]) -> str:
+    """Rows (path, kind, role, n, n_parent, min_len, max_len, domain) of expressions over one row of counts."""
+    parts = [f"SELECT '{p}' AS entity_path, '{k}' AS kind, '{r}' AS role, {n} = {up} AS required, ({n})::BIGINT AS n_present, ({up})::BIGINT AS n_parent, ({lo})::BIGINT AS min_len, ({hi})::BIGINT AS max_len, ({dom})::BIGINT AS domain_size FROM t" for p, k, r, n, up, lo, hi, dom in rows]
+    return f"WITH t AS ({counts}) " + " UNION ALL ".join(parts)
+
+
+ORACLES["schema_nodes_W3"] = _nodes(
+    f"SELECT count(*) AS n, sum(c) AS k, min(c) AS lo, max(c) AS hi, (SELECT count(DISTINCT k) FROM ({BOUGHT.format(key='p_name')})) AS d FROM (SELECT i, count(*) AS c FROM ({BOUGHT.format(key='p_name')}) GROUP BY i)",
+    [
+        ("$", "O", "tuple", "n", "NULL", "3", "3", "0"), ("$#0", "O", "tuple", "n", "n", "3", "3", "0"), ("$#0.custkey", "R", "value", "n", "n", "0", "0", "0"),
+        ("$#0.segment", "S", "value", "n", "n", "0", "0", "0"), ("$#0.counts", "O", "collection", "n", "n", "lo", "hi", "d"), ("$#0.counts.*", "R", "value", "k", "n", "0", "0", "0"),
+    ],
+)
+ORACLES["schema_nodes_W5"] = _nodes(
+    "SELECT count(*) AS n, count(DISTINCT source) AS s, count(DISTINCT doc_id % 7) AS k, count(DISTINCT doc_id % 50) AS u FROM documents",
+    [
+        ("$", "O", "tuple", "n", "NULL", "4", "4", "0"), ("$#0", "O", "tuple", "n", "n", "4", "4", "0"), ("$#0.doc_id", "R", "value", "n", "n", "0", "0", "0"), ("$#0.lang", "S", "value", "n", "n", "0", "0", "0"),
+        ("$#0.signatures", "O", "collection", "n", "n", "1", "1", "s"), ("$#0.signatures.*", "O", "collection", "n", "n", "1", "1", "k"), ("$#0.signatures.*.*", "S", "value", "n", "n", "0", "0", "0"),
+        ("$#0.users", "O", "collection", "n", "n", "1", "1", "u"), ("$#0.users.*", "R", "value", "n", "n", "0", "0", "0"),
+    ],
+)
+ORACLES["cover_merge_W8"] = " UNION ALL ".join(f"SELECT '{t}' AS truth, 1::BIGINT AS n_entities, count(*) AS n, count(*)::HUGEINT::BIGINT AS n_admitted FROM {t}" for t in ("customer", "orders", "lineitem", "part", "supplier", "nation"))
+ORACLES["single_W8"] = ORACLES["cover_merge_W8"]
+ORACLES["recall_exact_types_W3k_1"] = ORACLES["recall_exact_types_W3k_10"] = f"""WITH b AS ({BOUGHT.format(key='l_partkey')}), s AS (SELECT i, string_agg(k::VARCHAR, ',' ORDER BY k) AS ks, {_bucket('i')} AS u FROM b GROUP BY i)
+  SELECT round(avg((ks IN (SELECT ks FROM s WHERE u < FRACTION))::INT), 6) AS recall FROM s WHERE u >= 900"""
+for _n, _f in (("1", "10"), ("10", "100")):
+    ORACLES[f"recall_exact_types_W3k_{_n}"] = ORACLES[f"recall_exact_types_W3k_{_n}"].replace("FRACTION", _f)
+ORACLES["first_types"] = """WITH t AS (SELECT DISTINCT least((day(ts) - 1) // 5, 99) AS b, min(strftime(ts, '%Y-%m-%d')) OVER (PARTITION BY (day(ts) - 1) // 5) AS day FROM events)
+  SELECT day, count(*) AS fresh, sum(count(*)) OVER (ORDER BY day)::BIGINT AS total FROM t GROUP BY day"""
+ORACLES["dense_vectors"] = (
+    _with("W9b")
+    + ", f AS (SELECT path, count(*) AS n FROM nodes WHERE path <> '$' GROUP BY path), v AS (SELECT doc, list(path) AS l FROM nodes GROUP BY doc), b AS (SELECT v.doc, string_agg(CASE WHEN list_contains(v.l, f.path) THEN '1' ELSE '0' END, '' ORDER BY f.n DESC, f.path) AS bits FROM v, f GROUP BY v.doc) SELECT bits, count(*) AS n FROM b GROUP BY bits"
+)
 ORACLES["cover_merge_W2"] = "SELECT event_type AS truth, 1 AS n_entities, count(*) AS n, count(*)::HUGEINT::BIGINT AS n_admitted FROM events GROUP BY event_type"
 ORACLES["single_W2"] = ORACLES["cover_merge_W2"]
 ORACLES["recall_key_merge_W3k_1"] = recall_key_merge(0.01)

@@ -135,6 +135,21 @@ def entity_count(w: str) -> Query:
     return run
 
 
+def entity_scopes(s: SparkSession, d: str) -> DataFrame:
+    """scope, option, entities of the event stream under each reading of where entities are looked for."""
+    bag = _bag(s, d, "W2")
+    rules, rows = plan.decide(bag), []
+    for option in ("collections", "root", "every_tuple"):
+        found = plan.from_bag(bag, FULL.but(entity_scope=option), rules)
+        rows += [(scope, option, len(x.entities)) for scope, x in found.scopes.items()]
+    return s.createDataFrame(rows, "scope string, option string, entities int")
+
+
+def dense_vectors(s: SparkSession, d: str) -> DataFrame:
+    """bits, n: the dense encoding of the optional-field workload."""
+    return features.dense(_vectors(s, d, "W9b")).select(F.col("bits").cast("string").alias("bits"), F.col("n").cast("long").alias("n"))
+
+
 def validate_examples(s: SparkSession, d: str) -> DataFrame:
     """The worked example: key merge admits the two invalid records, full discovery does not."""
     train = workloads.login_serve(s)
@@ -266,7 +281,7 @@ _register("sampled_detection_W5", lambda s, d: experiments.sampled_detection(s,
 _register("thresholds", lambda s, d: experiments.thresholds(s, d, ("W3", "W5", "W15")))
 _register("feature_memory", lambda s, d: experiments.feature_memory(s, d, ("W3", "W5", "W8")))
 _register("runtime_W2", lambda s, d: experiments.runtime(s, d, "W2", (0.5, 1.0)))
-for _f in (validate_examples, jaccard_example, record_need, cover_example, reject_counts, drift_daily, stream_key_merge, platform_schema, types_by_shredder, first_types):
+for _f in (entity_scopes, dense_vectors, validate_examples, jaccard_example, record_need, cover_example, reject_counts, drift_daily, stream_key_merge, platform_schema, types_by_shredder, first_types):
     _register(_f.__name__, _f)
 _register("rejection_reasons_W3k", rejection_reasons("W3k", 0.1))
 

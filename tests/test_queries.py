@@ -96,3 +96,9 @@ def test_late_rows_and_windows(spark):
     df = spark.createDataFrame([(0, workloads.LOGIN_SERVE[0], "2024-01-01 00:00:00"), (1, workloads.INVALID[0], "2024-01-01 01:00:00"), (2, "{", "2024-01-02 00:00:00")], "id long, json string, ts string").withColumn("ts", F.col("ts").cast("timestamp"))
     rows = {str(r.start)[:10]: (r.n, r.rejected) for r in stream.watch(df, s).collect()}
     assert rows == {"2024-01-01": (2, 1), "2024-01-02": (1, 1)}
+
+
+def test_entity_scopes(spark, sf):
+    rows = {(r.option, r.scope): r.entities for r in QUERIES["entity_scopes"](spark, sf).collect()}
+    assert rows["collections", "$"] == rows["root", "$"] == 5 and rows["every_tuple", "$.payload"] == 5
+    assert ("root", "$.payload.items[*]") not in rows and rows["collections", "$.payload.items[*]"] == 1
