@@ -23,18 +23,15 @@ def _type(text: str | None) -> types.Type | None:
         return None
 
 
-@pandas_udf("string")
 def json_kind(texts: pd.Series) -> pd.Series:
     return texts.map(lambda x: None if (t := _type(x)) is None else types.kind(t))
 
 
-@pandas_udf("string")
 def json_type(texts: pd.Series) -> pd.Series:
     """Canonical type text: the same as shred.type_key."""
     return texts.map(lambda x: None if (t := _type(x)) is None else ",".join(sorted(f"{paths.text(list(p))}:{k}" for p, k, _ in types.nodes(t))))
 
 
-@pandas_udf("double")
 def key_space_entropy(texts: pd.Series) -> float:
     """Of a group's objects. A grouped aggregate without partial sums: for large groups use detect.key_entropy."""
     found = [t for t in map(_type, texts) if t is not None and types.kind(t) == "O"]
@@ -42,7 +39,6 @@ def key_space_entropy(texts: pd.Series) -> float:
     return -math.fsum(c / len(found) * math.log(c / len(found)) for c in counts.values()) if found else 0.0
 
 
-@udtf(returnType="path string, kind string, len int")
 class ShredJson:
     def eval(self, text: str) -> Iterator[tuple]:
         t = _type(text)
@@ -50,7 +46,6 @@ class ShredJson:
             yield from ((paths.text(list(p)), k, n) for p, k, n in types.nodes(t))
 
 
-@udtf(returnType="json_schema string, entities int")
 class DiscoverJsonSchema:
     """Recursive discovery of one partition of a table argument; for groups that fit a task."""
 
@@ -69,18 +64,18 @@ class DiscoverJsonSchema:
 
 
 def admits(s: schema.Schema):  # noqa: ANN201
-    @pandas_udf("boolean")
     def check(texts: pd.Series) -> pd.Series:
         return texts.map(lambda x: None if x is None else (t := _type(x)) is not None and schema.admits(s, t))
 
-    return check
+    return pandas_udf(check, "boolean")
 
 
 def register(spark: SparkSession, schemas: dict[str, schema.Schema] | None = None) -> None:
-    spark.udf.register("json_kind", json_kind)
-    spark.udf.register("json_type", json_type)
-    spark.udf.register("key_space_entropy", key_space_entropy)
-    spark.udtf.register("shred_json", ShredJson)
-    spark.udtf.register("discover_json_schema", DiscoverJsonSchema)
+    # made here, not at import: workers import this module too, and types are parsed by a session
+    spark.udf.register("json_kind", pandas_udf(json_kind, "string"))
+    spark.udf.register("json_type", pandas_udf(json_type, "string"))
+    spark.udf.register("key_space_entropy", pandas_udf(key_space_entropy, "double"))
+    spark.udtf.register("shred_json", udtf(ShredJson, returnType="path string, kind string, len int"))
+    spark.udtf.register("discover_json_schema", udtf(DiscoverJsonSchema, returnType="json_schema string, entities int"))
     for name, s in (schemas or {}).items():
         spark.udf.register(f"admits_{name}", admits(s))

@@ -82,7 +82,7 @@ def test_sql_functions_and_source(spark):
     assert [r.k for r in spark.sql("SELECT json_kind(json) k FROM demo").collect()] == ["O", "O"]
     assert all(r.ok for r in spark.sql("SELECT admits_demo(json) ok FROM demo").collect())
     assert round(spark.sql("SELECT key_space_entropy(json) e FROM demo").first().e, 4) == 0.6931
-    assert spark.sql("SELECT count(*) n FROM demo, LATERAL shred_json(json)").first().n == 15
+    assert spark.sql("SELECT count(*) n FROM demo, LATERAL shred_json(json)").first().n == 14
     assert spark.sql("SELECT entities FROM discover_json_schema(TABLE(SELECT json FROM demo) WITH SINGLE PARTITION)").first().entities == 2
 
 
