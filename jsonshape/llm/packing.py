@@ -22,8 +22,10 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from jsonshape.llm.common import kept
+
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
-DOC_CUT, SENTENCE_CUT, HARD_CUT = 0.0, 8.0, 48.0
+DOC_CUT, SENTENCE_CUT, HARD_CUT = 0.0, 8.0, 32.0
 
 
 def best_cuts(pos: np.ndarray, penalty: np.ndarray, window: int) -> list[int]:
@@ -54,49 +56,96 @@ def tail_lengths(length: int, window: int, cut: float = HARD_CUT) -> list[int]:
     return [length] if window - length <= cut * (len(parts) - 1) else parts
 
 
+#: Lower-case Latin letters: composed already, and one unit to the tokenizer, apart from marks that follow them.
+LATIN = re.compile("[a-zß-öø-ÿ]+")
+MARKS = re.compile(r"[.,!?;:](?<=[a-zß-öø-ÿ].)[.,!?;:]*(?=[ \n]|$)")
+
+
 class WordEncoder:
-    """Ids of a text by a tokenizer that never joins across ASCII white space, one lookup a word.
+    """Ids of texts by a tokenizer that never joins across ASCII white space, one lookup a word.
 
-    The memory is bounded: it is cleared when `limit` words are held, which changes nothing but speed.
+    Words of a block that are not remembered are encoded in one call, told apart by a special token between them. The
+    memory holds `limit` words at most; what is over is forgotten after its block, which changes nothing but speed.
     """
 
-    def __init__(self, path: str, end_id: int, limit: int = 200_000):
+    def __init__(self, path: str, end_id: int, limit: int = 500_000, mark: str = "<|startoftext|>"):
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
-        self.end, self.limit, self.memory = np.array([end_id], "<u4").tobytes(), limit, {}
-        stops = [i for t, i in self.tok.get_vocab().items() if re.fullmatch(r"[.!?]+(</w>)?", t)]
-        self.stops = np.array(sorted(stops), "<u4")
-
-    def __call__(self, text: str) -> np.ndarray:
-        memory, out = self.memory, []
-        if len(memory) > self.limit:
-            memory.clear()
-        for w in text.replace("\n", " ").split(" "):
-            ids = memory.get(w)
-            if ids is None:
-                ids = np.array(self.tok.encode(w, add_special_tokens=False).ids, "<u4").tobytes()
-                if len(w) <= 64:
-                    memory[w] = ids
-            out.append(ids)
-        out.append(self.end)
-        return np.frombuffer(b"".join(out), "<u4")
-
-
-def boundaries(ids: np.ndarray, stops: np.ndarray, hard_step: int, end_cost: float) -> tuple[np.ndarray, np.ndarray]:
-    """Cut positions inside and at the end of a (part of a) document, with penalties."""
-    n = len(ids)
-    soft = np.flatnonzero(np.isin(ids[:-1], stops)) + 1
-    marks = np.concatenate([[0], soft, [n]])
+        self.mark, self.mark_id = mark, self.tok.token_to_id(mark)
+        self.end, self.limit, self.memory = np.array([end_id], "<u4").tobytes(), limit, {"": b""}
+        self.ends = np.zeros(self.tok.get_vocab_size(), bool)
+        self.ends[[i for t, i in self.tok.get_vocab().items() if t.endswith("</w>")]] = True
+        self.stops = np.zeros(self.tok.get_vocab_size(), bool)
+        self.stops[[i for t, i in self.tok.get_vocab().items() if re.fullmatch(r"[.!?]+(</w>)?", t)]] = True
+
+    def _encode(self, text: str) -> np.ndarray:
+        return np.array(self.tok.encode_batch_fast([text], add_special_tokens=False)[0].ids, "<u4")
+
+    def _marked(self, words: list[str]) -> dict[str, bytes]:
+        ids = self._encode(self.mark.join(words))
+        at = np.flatnonzero(ids == self.mark_id)
+        if len(at) != len(words) - 1:  # a word holds the mark itself
+            return {w: self._encode(w).tobytes() for w in words}
+        raw, ends = ids.tobytes(), [*(at * 4).tolist(), len(ids) * 4]
+        return {w: raw[a:b] for w, a, b in zip(words, [0, *(x + 4 for x in ends[:-1])], ends, strict=True)}
+
+    def _letters(self, cores: list[str]) -> dict[str, bytes]:
+        """Words of letters only are one unit to the tokenizer, so the ids of many in one call part at word ends."""
+        ids = self._encode(" ".join(cores))
+        ends = ((np.flatnonzero(self.ends[ids]) + 1) * 4).tolist()
+        if len(ends) != len(cores):
+            return self._marked(cores)
+        raw = ids.tobytes()
+        return {w: raw[a:b] for w, a, b in zip(cores, [0, *ends[:-1]], ends, strict=True)}
+
+    def _fresh(self, words: list[str]) -> dict[str, bytes]:
+        plain = [w for w in words if LATIN.fullmatch(w)]
+        others = list(set(words).difference(plain))
+        out: dict[str, bytes] = {}
+        for a in range(0, len(plain), 4000):
+            out |= self._letters(plain[a : a + 4000])
+        for a in range(0, len(others), 2000):
+            out |= self._marked(others[a : a + 2000])
+        return out
+
+    @staticmethod
+    def dressed_down(text: str) -> str:
+        """The same ids from fewer distinct words: Latin-1 texts in lower case, marks after letters set apart."""
+        try:
+            text.encode("latin-1")
+        except UnicodeEncodeError:
+            return text.replace("\n", " ")
+        return MARKS.sub(r" \g<0>", text.lower()).replace("\n", " ")
+
+    def __call__(self, texts: list[str]) -> list[np.ndarray]:
+        split = [self.dressed_down(t).split(" ") for t in texts]
+        fresh = self._fresh(list(set().union(*split) - self.memory.keys()))
+        self.memory |= fresh
+        get = self.memory.__getitem__
+        out = [np.frombuffer(b"".join(map(get, ws)) + self.end, "<u4") for ws in split]
+        if len(self.memory) > self.limit:
+            for w in fresh:
+                del self.memory[w]
+        return out
+
+
+def boundaries(ids: np.ndarray, ends: np.ndarray, end_costs: np.ndarray, stops: np.ndarray, hard_step: int) -> tuple[np.ndarray, np.ndarray]:
+    """Cut positions of parts of documents end to end, with penalties: part ends, sentence ends, and inside long sentences."""
+    cost = np.full(len(ids) + 1, np.inf)
+    cost[np.flatnonzero(stops[ids]) + 1] = SENTENCE_CUT
+    cost[ends] = end_costs
+    cost[0] = 0
+    marks = np.flatnonzero(np.isfinite(cost))
     gaps = np.diff(marks)
-    hard = [np.arange(a + hard_step, a + g, hard_step) for a, g in zip(marks[:-1][gaps > hard_step], gaps[gaps > hard_step], strict=True)]
-    at = np.concatenate([soft, *hard, [n]]).astype(np.int64)
-    cost = np.concatenate([np.full(len(soft), SENTENCE_CUT), np.full(sum(map(len, hard)), HARD_CUT), [end_cost]])
-    order = np.argsort(at, kind="stable")
-    return at[order], cost[order]
+    long = gaps > hard_step
+    for a, g in zip(marks[:-1][long].tolist(), gaps[long].tolist(), strict=True):
+        cost[a + hard_step : a + g : hard_step] = HARD_CUT
+    at = np.flatnonzero(np.isfinite(cost))
+    return at, cost[at]
 
 
-def pack_stream(docs: Iterator[tuple[int, np.ndarray]], stops: np.ndarray, window: int, block_tokens: int, first_id: int, hard_step: int = 256) -> Iterator[list[tuple]]:
+def pack_stream(docs: Iterator[tuple[int, np.ndarray]], stops: np.ndarray, window: int, block_tokens: int, first_id: int, hard_step: int = 64) -> Iterator[list[tuple]]:
     """Lists of piece rows; pieces are emitted as soon as their window is settled."""
     pending: list[tuple] = []  # (doc, start in document, ids, tokens of the document)
     held = 0
@@ -107,14 +156,10 @@ def pack_stream(docs: Iterator[tuple[int, np.ndarray]], stops: np.ndarray, windo
         rows: list[tuple] = []
         if not pending:
             return rows
-        pos, pen, base = [np.zeros(1, np.int64)], [np.zeros(1)], 0
-        for _, start, ids, total in pending:
-            at, cost = boundaries(ids, stops, hard_step, DOC_CUT if start + len(ids) == total else HARD_CUT)
-            pos.append(at + base)
-            pen.append(cost)
-            base += len(ids)
-        at, pen_all = np.concatenate(pos), np.concatenate(pen)
-        edges = [int(at[k]) for k in best_cuts(at, pen_all, window)]
+        ends = np.cumsum([len(ids) for _, _, ids, _ in pending])
+        end_costs = np.array([DOC_CUT if start + len(ids) == total else HARD_CUT for _, start, ids, total in pending])
+        at, cost = boundaries(np.concatenate([ids for _, _, ids, _ in pending]), ends, end_costs, stops, hard_step)
+        edges = [int(at[k]) for k in best_cuts(at, cost, window)]
         lengths = np.diff(edges).tolist()
         if last:
             lengths = [*lengths[:-1], *tail_lengths(lengths[-1], window)]
@@ -158,8 +203,10 @@ def pack(docs: DataFrame, tokenizer_path: str | Callable[[], str], end_id: int =
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = WordEncoder(tokenizer_path() if callable(tokenizer_path) else tokenizer_path, end_id)
-        stream = ((d, encoder(t or "")) for b in batches for d, t in zip(b.column(0).to_pylist(), b.column(1), strict=True) for t in [t.as_py()])
+        path = tokenizer_path() if callable(tokenizer_path) else tokenizer_path
+        encoder = kept(f"encoder {path} {end_id}", lambda: WordEncoder(path, end_id))
+        parts = (b.slice(a, 512) for b in batches for a in range(0, b.num_rows, 512))
+        stream = (x for p in parts for x in zip(p.column(0).to_pylist(), encoder([t or "" for t in p.column(1).to_pylist()]), strict=True))
         types = [pa.int64()] * 7
         for rows in pack_stream(stream, encoder.stops, window, block_tokens, TaskContext.get().partitionId() << 33):
             if rows:
