@@ -155,23 +155,37 @@ def features(items: np.ndarray, starts: np.ndarray, cfg: Config) -> tuple[np.nda
     return mix(one, bits), mix(two, bits) + cfg.rows, mix(one * np.uint32(0x85EBCA6B) + two, bits + 1) + 2 * cfg.rows
 
 
+def activations(bias: np.ndarray, weights: np.ndarray, f: tuple[np.ndarray, ...]) -> np.ndarray:
+    """Class scores, shifted so that the largest of each token is 0."""
+    z = weights[f[0]]
+    z += weights[f[1]]
+    z += weights[f[2]]
+    z += bias
+    z -= z.max(axis=1, keepdims=True)
+    return z
+
+
 def softmax(bias: np.ndarray, weights: np.ndarray, f: tuple[np.ndarray, ...]) -> np.ndarray:
-    p = weights[f[0]]
-    p += weights[f[1]]
-    p += weights[f[2]]
-    p += bias
-    p -= p.max(axis=1, keepdims=True)
+    p = activations(bias, weights, f)
     np.exp(p, out=p)
     p /= p.sum(axis=1, keepdims=True)
     return p
 
 
+def log10_of(bias: np.ndarray, weights: np.ndarray, f: tuple[np.ndarray, ...], y: np.ndarray) -> np.ndarray:
+    """log10 probability of the classes y."""
+    z = activations(bias, weights, f)
+    own = z[np.arange(len(y)), y].astype(np.float64)
+    np.exp(z, out=z)
+    return (own - np.log(z.sum(axis=1, dtype=np.float64))) / np.log(10)
+
+
 def descend(bias: np.ndarray, weights: np.ndarray, squares: np.ndarray, f: tuple[np.ndarray, ...], y: np.ndarray, rate: float) -> None:
     """One AdaGrad step on a minibatch, in place: the gradient of a row is expected less observed classes."""
     g = softmax(bias, weights, f)
     g[np.arange(len(y)), y] -= 1
     for rows in f:
-        order = np.argsort(rows, kind="stable")
+        order = np.argsort(rows.astype(np.uint16) if len(weights) <= 1 << 16 else rows, kind="stable")  # 16 bits: a radix sort
         sorted_rows = rows[order]
         first = np.flatnonzero(np.concatenate([[True], sorted_rows[1:] != sorted_rows[:-1]]))
         sums, at = np.add.reduceat(g[order], first, axis=0), sorted_rows[first]
@@ -283,8 +297,7 @@ def score(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", cfg: Conf
             f, y = features(item[codes], starts, cfg), class_of_code[codes]
             lp = np.empty(len(codes))
             for a in range(0, len(codes), cfg.batch):
-                p = softmax(bias, w, tuple(x[a : a + cfg.batch] for x in f))
-                lp[a : a + cfg.batch] = np.log10(p[np.arange(len(p)), y[a : a + cfg.batch]])
+                lp[a : a + cfg.batch] = log10_of(bias, w, tuple(x[a : a + cfg.batch] for x in f), y[a : a + cfg.batch])
             lp += in_class[codes]
             n = np.diff(np.append(starts, len(codes)))
             cols = [rows.column("uid"), rows.column("doc_id"), rows.column("held_out"), pa.array(n), pa.array(np.add.reduceat((codes < head).astype(np.int64), starts)), pa.array(np.add.reduceat(base[codes], starts) - n * floor), pa.array(np.add.reduceat(lp, starts))]
