@@ -25,7 +25,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from jsonshape.llm.common import WORD, sorted_groups, stash
+from jsonshape.llm.common import WORD, kept, sorted_groups, stash
+from jsonshape.llm.gather import bloom, sift
 from jsonshape.llm.shingles import U, WordHash, lower_words, windows
 
 Batches = Iterator[pa.RecordBatch]
@@ -45,7 +46,7 @@ def minimizers(h: np.ndarray, window: int) -> np.ndarray:
 
 def seeds(docs: DataFrame, k: int, window: int) -> DataFrame:
     def run(batches: Batches) -> Batches:
-        hashes = WordHash()
+        hashes = kept("words", WordHash)
         for b in batches:
             for a in range(0, b.num_rows, 512):
                 part, out = b.slice(a, 512), []
@@ -196,7 +197,7 @@ def aligned(cands: DataFrame, docs: DataFrame, k: int, margin: int, min_words: i
     asked = asked.withColumn("lo", F.greatest(F.col("lo") - margin, F.lit(0))).withColumn("hi", F.col("hi") + k + margin)
 
     def cut(batches: Batches) -> Batches:
-        hashes = WordHash()
+        hashes = kept("words", WordHash)
         for b in batches:
             for at in range(0, b.num_rows, 256):
                 part = b.slice(at, 256)
@@ -207,7 +208,8 @@ def aligned(cands: DataFrame, docs: DataFrame, k: int, margin: int, min_words: i
                     words.append(hashes(before[1][lo:hi]).tobytes())
                 yield pa.RecordBatch.from_arrays([part.column("chain"), part.column("doc"), part.column("ref"), part.column("side"), part.column("lo"), pa.array(words, pa.binary())], names=["chain", "doc", "ref", "side", "lo", "words"])
 
-    slices = asked.join(docs, "doc_id").select("chain", "doc", "ref", "side", "lo", "hi", "doc_id", "text").mapInArrow(cut, "chain long, doc long, ref long, side int, lo long, words binary")
+    wanted = sift(docs, "doc_id", bloom(asked.select("doc_id")), inside=True)
+    slices = asked.join(wanted, "doc_id").select("chain", "doc", "ref", "side", "lo", "hi", "doc_id", "text").mapInArrow(cut, "chain long, doc long, ref long, side int, lo long, words binary")
     names = ["doc_id", "start_word", "end_word", "ref_id", "ref_start", "ref_end"]
 
     def run(batches: Batches) -> Batches:
@@ -240,8 +242,8 @@ def passages(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", k: int
 def remove(docs: DataFrame, found: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """The documents without their found passages (the document with the smallest id keeps its own); none left, none kept."""
     spans = found.groupBy(F.col("doc_id").alias("_s_id")).agg(F.sort_array(F.collect_set(F.struct("start_word", "end_word"))).alias("_s_spans"))
-    names = docs.columns
-    joined = docs.join(spans, F.col(doc_id) == F.col("_s_id"), "left").drop("_s_id")
+    names, bits = docs.columns, bloom(found.select("doc_id"))
+    joined = sift(docs, doc_id, bits, inside=True).join(spans, F.col(doc_id) == F.col("_s_id"), "left").drop("_s_id")
     word = re.compile(WORD)
 
     def run(batches: Batches) -> Batches:
@@ -264,4 +266,4 @@ def remove(docs: DataFrame, found: DataFrame, doc_id: str = "doc_id", text: str
             cols = [pa.array(texts, pa.string()) if c == text else b.column(c) for c in names]
             yield pa.RecordBatch.from_arrays(cols, names=names).filter(pa.array(keep, pa.bool_()))
 
-    return joined.mapInArrow(run, docs.schema)
+    return joined.mapInArrow(run, docs.schema).union(sift(docs, doc_id, bits, inside=False))

@@ -78,3 +78,19 @@ def bloom(ids: DataFrame) -> np.ndarray:
 def in_bloom(bits: np.ndarray, ids: np.ndarray) -> np.ndarray:
     hits = [(bits[c >> 3] >> (7 - (c & 7)).astype(np.uint8)) & 1 for c in bloom_cells(ids)]
     return (hits[0] & hits[1] & hits[2]).astype(bool)
+
+
+def sift(df: DataFrame, key: str, bits: np.ndarray, inside: bool) -> DataFrame:
+    """The rows whose integer key may be (inside) or surely is not (outside) in a bloom(); null keys are outside.
+
+    Joins of few ids with wide rows then shuffle few wide rows, at any size.
+    """
+    shared, at = df.sparkSession.sparkContext.broadcast(bits), df.columns.index(key)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            ids = b.column(at)
+            hit = in_bloom(shared.value, ids.fill_null(0).to_numpy(zero_copy_only=False)) & ids.is_valid().to_numpy(zero_copy_only=False)
+            yield b.filter(pa.array(hit == inside))
+
+    return df.mapInArrow(run, df.schema)
