@@ -72,7 +72,7 @@ def shingles(t, k):
 def test_license_scan_and_inheritance(spark):
     rows = [
         (0, "/a/LICENSE", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files, to deal in the Software without restriction"),
-        (1, "/a/x.py", "some code without notice"), (2, "/a/b/c/y.py", None), (3, "/z/y.py", ""), (4, "/a/b/own.py", "code\nLicensed under the Apache License, Version 2.0.\nmore"),
+        (1, "/a/x.py", "some code without notice"), (2, "/a/b/c/y.py", None), (3, "/z/y.py", ""), (4, "/a/b/own.py", "import alpha beta gamma\ndef delta epsilon zeta\nreturn eta theta iota kappa lambda mu\nLicensed under the Apache License, Version 2.0.\nmore"),
         (5, None, "text"), (6, "/a/b/NOTICE", "Licensed under CC BY-NC 4.0"), (7, "/a/b/d/q", "the license of the mit version"),
     ]
     files = spark.createDataFrame(rows, "id long, path string, text string")
@@ -435,3 +435,17 @@ def test_sums_of_arrays(spark):
     assert gather.sum_arrays(df, local, 10, "int64", chunks=3).tolist() == [100] * 10
     bits = gather.bloom(df)
     assert gather.in_bloom(bits, np.arange(1000)).all() and gather.in_bloom(bits, np.arange(10**6, 10**6 + 1000)).sum() < 5
+
+
+def test_whole_documents_come_as_often_as_taken(docs):
+    pieces = mixing.mix(docs, whole_documents=True, shards=4)
+    want = collections.Counter({r.doc_id: r["count"] for r in pieces.where("shard is not null").groupBy("doc_id").count().collect()})
+    got = mixing.repeated(docs, pieces)
+    assert got.columns == COLUMNS and collections.Counter(r.doc_id for r in got.collect()) == want
+
+
+def test_sift_loses_nothing(spark, docs):
+    ids = docs.where("doc_id % 3 = 0").select("doc_id")
+    bits = gather.bloom(ids)
+    a, b = gather.sift(docs, "doc_id", bits, inside=True), gather.sift(docs, "doc_id", bits, inside=False)
+    assert {r.doc_id for r in ids.collect()} <= {r.doc_id for r in a.collect()} and a.count() + b.count() == docs.count()
