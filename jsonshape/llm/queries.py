@@ -66,4 +66,23 @@ def op10_chaining(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_licenses, op2_maxent, op3_packing, op4_mixing, op5_sharding, op6_warc, op7_topk, op8_quality, op9_jaccard, op10_chaining)}
-ORACLES: dict[str, str] = {}
+_WORD, _SPACE = r"[^\x20\x09-\x0D]+", r"[\x20\x09-\x0D]+"
+#: For the operators that SQL can express; the others are held against brute-force versions in tests/llm.
+ORACLES: dict[str, str] = {
+    "op7_topk": """WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floor(x::DOUBLE * 256)::BIGINT) AS e FROM embeddings WHERE embedding IS NOT NULL),
+      p AS (SELECT q.vec_id AS query_id, c.vec_id, list_sum(list_transform(list_zip(q.e, c.e), lambda t: t[1] * t[2]))::BIGINT AS score FROM v q JOIN v c ON q.vec_id <> c.vec_id WHERE q.vec_id % 50 = 0)
+      SELECT query_id, rank, vec_id, score FROM (SELECT *, (row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id))::INT AS rank FROM p) WHERE rank <= 5""",
+    "op8_quality": f"""WITH d AS (SELECT doc_id, source AS host, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '{_WORD}') AS w FROM documents),
+      l AS (SELECT doc_id, host, t, unnest(list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '{_WORD}'))) AS line FROM d),
+      m AS (SELECT doc_id, host, t, line, lower(regexp_replace(regexp_replace(line, '^{_SPACE}|{_SPACE}$', '', 'g'), '{_SPACE}', ' ', 'g')) AS norm, len(regexp_extract_all(line, '{_WORD}')) AS n FROM l),
+      bad AS (SELECT c.host, c.norm FROM (SELECT host, norm, count(DISTINCT t) AS k FROM m GROUP BY ALL) c JOIN (SELECT host, count(DISTINCT t) AS texts FROM d GROUP BY host) h
+        ON c.host IS NOT DISTINCT FROM h.host WHERE k > {quality.MIN_TEXTS} AND k > {quality.LINE_SHARE} * texts),
+      gone AS (SELECT doc_id, sum(n)::BIGINT AS removed FROM m JOIN bad b ON m.host IS NOT DISTINCT FROM b.host AND m.norm = b.norm GROUP BY doc_id),
+      dup AS (SELECT doc_id, count(*) - count(DISTINCT line) AS n FROM m GROUP BY doc_id),
+      runs AS (SELECT doc_id, i, s, count(*) OVER (PARTITION BY doc_id, s) AS c FROM (SELECT doc_id, i, array_to_string(w[i:i + 4], ' ') AS s FROM (SELECT doc_id, w, unnest(range(1, len(w) - 3)) AS i FROM d WHERE len(w) >= 5))),
+      rep AS (SELECT doc_id, count(DISTINCT i + k) AS n FROM runs, range(5) x(k) WHERE c > 1 GROUP BY doc_id),
+      out AS (SELECT d.doc_id, len(w)::BIGINT AS n_words, coalesce(list_sum(list_transform(w, lambda x: length(x))), 0)::BIGINT AS word_chars, (length(t) - length(regexp_replace(t, '[#*$%&|<>]', '', 'g')))::BIGINT AS n_symbols,
+        coalesce(dup.n, 0) AS n_dup_lines, coalesce(rep.n, 0) AS n_repeat_words, coalesce(removed, 0) AS removed_words FROM d LEFT JOIN dup ON d.doc_id = dup.doc_id LEFT JOIN rep ON d.doc_id = rep.doc_id LEFT JOIN gone ON d.doc_id = gone.doc_id)
+      SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed,
+        NOT (n_words < 10 OR 100 * n_repeat_words > 20 * n_words) AND n_words - removed_words >= {quality.KEEP_SHARE} * n_words AS kept, removed_words FROM out""",
+}
