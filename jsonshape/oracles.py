@@ -205,7 +205,7 @@ ORACLES["dense_vectors"] = (
     _with("W9b")
     + ", f AS (SELECT path, count(*) AS n FROM nodes WHERE path <> '$' GROUP BY path), v AS (SELECT doc, list(path) AS l FROM nodes GROUP BY doc), b AS (SELECT v.doc, string_agg(CASE WHEN list_contains(v.l, f.path) THEN '1' ELSE '0' END, '' ORDER BY f.n DESC, f.path) AS bits FROM v, f GROUP BY v.doc) SELECT bits, count(*) AS n FROM b GROUP BY bits"
 )
-ORACLES["cover_merge_W2"] = "SELECT event_type AS truth, 1 AS n_entities, count(*) AS n, count(*)::HUGEINT::BIGINT AS n_admitted FROM events GROUP BY event_type"
+ORACLES["cover_merge_W2"] = "SELECT event_type AS truth, 1::BIGINT AS n_entities, count(*) AS n, count(*)::HUGEINT::BIGINT AS n_admitted FROM events GROUP BY event_type"
 ORACLES["single_W2"] = ORACLES["cover_merge_W2"]
 ORACLES["recall_key_merge_W3k_1"] = recall_key_merge(0.01)
 ORACLES["recall_key_merge_W3k_10"] = recall_key_merge(0.1)
@@ -216,7 +216,7 @@ ORACLES["schema_entropy_W3"] = f"WITH b AS ({BOUGHT.format(key='p_name')}) SELEC
 ORACLES["validate_examples"] = "SELECT * FROM (VALUES (0::BIGINT, true, true), (1, true, true), (2, false, true), (3, false, true)) v(id, cover_merge, key_merge)"
 ORACLES["jaccard_example"] = "SELECT * FROM (VALUES ('photo', round(1/6, 6)::DOUBLE), ('business', 0.15::DOUBLE)) v(with_, jaccard)"
 ORACLES["record_need"] = "SELECT 1e10::DOUBLE AS expected, 6.931::DOUBLE AS even_chance_1e9"
-ORACLES["cover_example"] = "SELECT * FROM (VALUES (0::INT, 'BCDE', 3::INT), (1, 'ABE', 1)) v(entity, keys, n_clusters)"
+ORACLES["cover_example"] = "SELECT * FROM (VALUES (0, 'BCDE', 3), (1, 'ABE', 1)) v(entity, keys, n_clusters)"
 ORACLES["reject_counts"] = "SELECT 'not_json' AS reason, count(*) AS n FROM events WHERE event_id % 53 <> 0 AND (event_id % 50 = 0 OR event_id % 51 = 0)"
 ORACLES["drift_daily"] = "SELECT strftime(ts, '%Y-%m-%d') AS day, count(*) AS n, count(*) FILTER ((day(ts) - 1) // 5 > 0)::HUGEINT::BIGINT AS rejected FROM events GROUP BY 1"
 ORACLES["stream_key_merge"] = key_merge_nodes("W1")
