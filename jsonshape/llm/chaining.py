@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from jsonshape.llm.common import WORD, kept, sorted_groups, stash
+from jsonshape.llm.common import WORD, kept, lean, sorted_groups, stash
 from jsonshape.llm.gather import bloom, sift
 from jsonshape.llm.shingles import U, WordHash, lower_words, windows
 
@@ -59,7 +59,7 @@ def seeds(docs: DataFrame, k: int, window: int) -> DataFrame:
                 if out:
                     yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names=["seed", "doc", "pos"])
 
-    return docs.mapInArrow(run, "seed long, doc long, pos int")
+    return docs.mapInArrow(lean(run), "seed long, doc long, pos int")
 
 
 def matches(postings: DataFrame) -> DataFrame:
@@ -89,7 +89,7 @@ def matches(postings: DataFrame) -> DataFrame:
                 cols = [np.concatenate([doc[a], doc[c]]), np.concatenate([lead_doc[a], prev_doc[c]]), np.concatenate([pos[a], pos[c]]).astype(np.int32), np.concatenate([lead_pos[a], prev_pos[c]]).astype(np.int32)]
                 yield pa.RecordBatch.from_arrays([pa.array(x) for x in cols], names=names)
 
-    return postings.repartition("seed").sortWithinPartitions("seed", "doc", "pos").mapInArrow(run, "doc long, ref long, pos int, ref_pos int")
+    return postings.repartition("seed").sortWithinPartitions("seed", "doc", "pos").mapInArrow(lean(run), "doc long, ref long, pos int, ref_pos int")
 
 
 class PrefixMax:
@@ -162,7 +162,7 @@ def chained(found: DataFrame, k: int, gap_cost: float, least: float) -> DataFram
                 yield pa.RecordBatch.from_arrays([pa.array(np.array(x, np.int64)) for x in zip(*rows, strict=True)], names=names)
 
     rows = found.repartition("doc").sortWithinPartitions("doc", "ref", "pos", "ref_pos")
-    return rows.mapInArrow(run, ", ".join(f"{c} long" for c in names))
+    return rows.mapInArrow(lean(run), ", ".join(f"{c} long" for c in names))
 
 
 def best_run(blocks: list[tuple[int, int, int]]) -> tuple[int, int, int, int, int] | None:
@@ -209,7 +209,7 @@ def aligned(cands: DataFrame, docs: DataFrame, k: int, margin: int, min_words: i
                 yield pa.RecordBatch.from_arrays([part.column("chain"), part.column("doc"), part.column("ref"), part.column("side"), part.column("lo"), pa.array(words, pa.binary())], names=["chain", "doc", "ref", "side", "lo", "words"])
 
     wanted = sift(docs, "doc_id", bloom(asked.select("doc_id")), inside=True)
-    slices = asked.join(wanted, "doc_id").select("chain", "doc", "ref", "side", "lo", "hi", "doc_id", "text").mapInArrow(cut, "chain long, doc long, ref long, side int, lo long, words binary")
+    slices = asked.join(wanted, "doc_id").select("chain", "doc", "ref", "side", "lo", "hi", "doc_id", "text").mapInArrow(lean(cut), "chain long, doc long, ref long, side int, lo long, words binary")
     names = ["doc_id", "start_word", "end_word", "ref_id", "ref_start", "ref_end"]
 
     def run(batches: Batches) -> Batches:
@@ -227,7 +227,7 @@ def aligned(cands: DataFrame, docs: DataFrame, k: int, margin: int, min_words: i
                 cols = list(zip(*out, strict=True))
                 yield pa.RecordBatch.from_arrays([*[pa.array(np.array(c, np.int64)) for c in cols[:6]], pa.array(cols[6])], names=[*names, "alike"])
 
-    return slices.repartition("chain").sortWithinPartitions("chain", "side").mapInArrow(run, ", ".join(f"{c} long" for c in names) + ", alike double")
+    return slices.repartition("chain").sortWithinPartitions("chain", "side").mapInArrow(lean(run), ", ".join(f"{c} long" for c in names) + ", alike double")
 
 
 def passages(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", k: int = K, window: int = WINDOW, min_words: int = MIN_WORDS, min_alike: float = MIN_ALIKE, gap_cost: float = GAP_COST, margin: int = MARGIN) -> DataFrame:
@@ -266,4 +266,4 @@ def remove(docs: DataFrame, found: DataFrame, doc_id: str = "doc_id", text: str
             cols = [pa.array(texts, pa.string()) if c == text else b.column(c) for c in names]
             yield pa.RecordBatch.from_arrays(cols, names=names).filter(pa.array(keep, pa.bool_()))
 
-    return joined.mapInArrow(run, docs.schema).union(sift(docs, doc_id, bits, inside=False))
+    return joined.mapInArrow(lean(run), docs.schema).union(sift(docs, doc_id, bits, inside=False))

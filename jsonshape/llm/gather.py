@@ -11,6 +11,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from jsonshape.llm.common import lean
+
 SHAPE = "chunk int, part int, data binary"
 
 
@@ -41,7 +43,7 @@ def sum_arrays(df: DataFrame, local: Callable[[Iterator[pa.RecordBatch]], np.nda
             total = (x.astype(np.float64) if combine is np.add else x) if total is None else combine(total, x)
         return pa.Table.from_batches([packed([(t.column("chunk")[0].as_py(), min(t.column("part").to_pylist()), total.astype(dtype))])])
 
-    rows = df.mapInArrow(emit, SHAPE).withColumn("slot", F.col("part") % fan)
+    rows = df.mapInArrow(lean(emit), SHAPE).withColumn("slot", F.col("part") % fan)
     once = rows.groupBy("chunk", "slot").applyInArrow(add, SHAPE)
     out = np.zeros(size, dtype)
     z = zstandard.ZstdDecompressor()
@@ -93,4 +95,4 @@ def sift(df: DataFrame, key: str, bits: np.ndarray, inside: bool) -> DataFrame:
             hit = in_bloom(shared.value, ids.fill_null(0).to_numpy(zero_copy_only=False)) & ids.is_valid().to_numpy(zero_copy_only=False)
             yield b.filter(pa.array(hit == inside))
 
-    return df.mapInArrow(run, df.schema)
+    return df.mapInArrow(lean(run), df.schema)

@@ -30,7 +30,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from jsonshape.llm.common import stash
+from jsonshape.llm.common import lean, stash
 from jsonshape.llm.gather import sum_arrays
 from jsonshape.llm.shingles import lower_words
 
@@ -90,7 +90,7 @@ def word_counts(docs: DataFrame, most: int = 200_000) -> DataFrame:
         if counts:
             yield flush()
 
-    return docs.select("text").mapInArrow(run, "word binary, c long").groupBy("word").agg(F.sum("c").alias("c"))
+    return docs.select("text").mapInArrow(lean(run), "word binary, c long").groupBy("word").agg(F.sum("c").alias("c"))
 
 
 class Codes(dict):
@@ -121,7 +121,7 @@ def encoded(docs: DataFrame, words: list[bytes], cfg: Config) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(range(uid, uid + part.num_rows), pa.int64()), part.column("doc_id"), part.column("held_out"), pa.array(codes, pa.binary()), pa.array(tails, pa.list_(pa.binary()))], names=["uid", "doc_id", "held_out", "codes", "tail"])
                 uid += part.num_rows
 
-    return docs.select("doc_id", "text", "held_out").mapInArrow(run, "uid long, doc_id long, held_out boolean, codes binary, tail array<binary>")
+    return docs.select("doc_id", "text", "held_out").mapInArrow(lean(run), "uid long, doc_id long, held_out boolean, codes binary, tail array<binary>")
 
 
 def blocks(batches: Batches, size: int) -> Iterator[tuple[np.ndarray, np.ndarray, pa.RecordBatch]]:
@@ -303,7 +303,7 @@ def score(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", cfg: Conf
             cols = [rows.column("uid"), rows.column("doc_id"), rows.column("held_out"), pa.array(n), pa.array(np.add.reduceat((codes < head).astype(np.int64), starts)), pa.array(np.add.reduceat(base[codes], starts) - n * floor), pa.array(np.add.reduceat(lp, starts))]
             yield pa.RecordBatch.from_arrays(cols, names=["uid", "doc_id", "held_out", "n_tokens", "known", "base_part", "score_part"])
 
-    judged = data.select("uid", "doc_id", "held_out", "codes").mapInArrow(judge, "uid long, doc_id long, held_out boolean, n_tokens long, known long, base_part double, score_part double")
+    judged = data.select("uid", "doc_id", "held_out", "codes").mapInArrow(lean(judge), "uid long, doc_id long, held_out boolean, n_tokens long, known long, base_part double, score_part double")
     kinds = class_of_item[t:]
     seen_term = np.log10(1 - unknown[kinds] + 1e-300) - np.log10(np.maximum(mass[kinds], 1))
     terms = spark.createDataFrame([(int(b), float(x), float(y)) for b, (x, y) in enumerate(zip(seen_term, np.log10(unknown[kinds]), strict=True))], "b int, seen double, unseen double")

@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
 
-from jsonshape.llm.common import n_words, stash
+from jsonshape.llm.common import WORD, n_words, stash
 
 WEIGHTS = (5.0, 2.0, 1.0)
 
@@ -97,7 +97,7 @@ def split_quotas(quotas: DataFrame, shards: int, seed: int) -> DataFrame:
 
 
 def mix(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", source: str = "source", weights: tuple[float, ...] = WEIGHTS, share: float = 1.5, most: float = 2.0, shards: int = 64, seed: int = 0, bucket_rows: int = 4000, whole_documents: bool = False) -> DataFrame:
-    """Pieces of the mix: doc_id, source, text_hash, size, source_size, target, shard, copy, from_word, to_word, place.
+    """Pieces of the mix: doc_id, source, text_hash, h, size, source_size, target, shard, copy, from_word, to_word, place.
 
     A document that the mix does not take gives one row with a null shard. With `whole_documents` a document goes
     whole to the shard in which its middle word falls, and targets hold to within one document.
@@ -130,7 +130,7 @@ def mix(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", source: str
     else:
         copies = F.transform(copies, lambda x: F.struct(x["copy"].alias("copy"), x["a"].alias("a"), (x["a"] + F.col("size")).alias("b")))
     taken = F.filter(copies, lambda x: (x["a"] < F.col("quota")) & (x["b"] > x["a"]) & (F.col("source_size") > 0))
-    rows = rows.select("doc_id", "source", "text_hash", "size", "source_size", "target", "quota", "start", "ends", F.explode_outer(taken).alias("x"))
+    rows = rows.select("doc_id", "source", "text_hash", "h", "size", "source_size", "target", "quota", "start", "ends", F.explode_outer(taken).alias("x"))
     low = F.size(F.filter("ends", lambda e: e <= F.col("x.a")))
     high = F.size(F.filter("ends", lambda e: e < F.least(F.col("x.b"), F.col("quota"))))
     rows = rows.withColumn("shard", F.explode_outer(F.when(F.col("x").isNotNull(), F.sequence(low, F.greatest(low, high)))))
@@ -138,7 +138,7 @@ def mix(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", source: str
     last = F.least(F.col("x.b"), F.get("ends", F.col("shard")))
     base = F.col("start") + F.col("x.copy") * F.col("source_size")
     cut = (F.lit(0).cast("long"), F.col("size")) if whole_documents else (first - base, last - base)
-    out = rows.select("doc_id", "source", "text_hash", "size", "source_size", "target", "shard", F.col("x.copy").alias("copy"), F.when(F.col("shard").isNotNull(), cut[0]).alias("from_word"), F.when(F.col("shard").isNotNull(), cut[1]).alias("to_word"))
+    out = rows.select("doc_id", "source", "text_hash", "h", "size", "source_size", "target", "shard", F.col("x.copy").alias("copy"), F.when(F.col("shard").isNotNull(), cut[0]).alias("from_word"), F.when(F.col("shard").isNotNull(), cut[1]).alias("to_word"))
     return out.where("shard is null or to_word > from_word").withColumn("place", F.xxhash64(F.lit(seed + 1), "doc_id", "copy", "from_word", "text_hash"))
 
 
@@ -153,3 +153,20 @@ def taken_words(pieces: DataFrame) -> DataFrame:
     return pieces.groupBy(*keys).agg(F.sum(F.coalesce(F.col("to_word") - F.col("from_word"), F.lit(0))).cast("long").alias("taken"))
 
 
+
+
+def repeated(docs: DataFrame, pieces: DataFrame, doc_id: str = "doc_id", text: str = "text", source: str = "source", seed: int = 0) -> DataFrame:
+    """The documents, each as often as a whole-document mix takes it.
+
+    A source's documents are taken in the order of its line, so each copy of the line is taken up to one last document:
+    at most three of these per source say for every row how often it comes, and no text is shuffled for it. Equal rows
+    stand side by side in the line and are told apart by nothing; they come equally often.
+    """
+    order = F.struct("h", "doc_id", "text_hash")
+    last = pieces.where("shard is not null").groupBy("source", "copy").agg(F.max(order).alias("last"))
+    last = stash(last.groupBy("source").agg(F.collect_list("last").alias("_lasts")).withColumnRenamed("source", "_source"), "mix-lasts")
+    hashed = F.xxhash64(F.coalesce(F.col(text), F.lit("")))
+    me = F.struct(F.xxhash64(F.lit(seed), F.col(doc_id), hashed).alias("h"), F.col(doc_id).alias("doc_id"), hashed.alias("text_hash"))
+    joined = docs.join(last, F.col(source).eqNullSafe(F.col("_source")))
+    times = F.when(F.col(text).rlike(WORD), F.size(F.filter("_lasts", lambda x: me <= x)))
+    return joined.withColumn("_time", F.explode(F.sequence(F.lit(1), F.when(times > 0, times)))).select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -22,7 +22,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from jsonshape.llm.common import kept
+from jsonshape.llm.common import kept, lean
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 DOC_CUT, SENTENCE_CUT, HARD_CUT = 0.0, 8.0, 32.0
@@ -194,17 +194,19 @@ def pack_stream(docs: Iterator[tuple[int, np.ndarray]], stops: np.ndarray, windo
     yield settle(True)
 
 
-def pack(docs: DataFrame, tokenizer_path: str | Callable[[], str], end_id: int = 2, window: int = 4096, block_tokens: int = 1 << 17) -> DataFrame:
+def pack(docs: DataFrame, tokenizer_path: str | Callable[[], str], end_id: int = 2, window: int = 4096, block_tokens: int = 1 << 17, remember: int = 500_000, stay_warm: bool = True) -> DataFrame:
     """Pieces of every document of docs(doc_id, text): PIECES.
 
     Null and empty texts are one end id. Each id lies in exactly one piece; a sequence is `window` ids, or is padded
     to it, or has a power of two of ids. Repeated rows are packed as often as they come; other columns are ignored.
-    An empty table gives no pieces. Sequence ids are unique: the input partition in the high bits.
+    An empty table gives no pieces. `remember`: words a
+    worker keeps the ids of, beyond its task if it is to `stay_warm`: speed against memory. Sequence ids are unique: the input partition in the high bits.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         path = tokenizer_path() if callable(tokenizer_path) else tokenizer_path
-        encoder = kept(f"encoder {path} {end_id}", lambda: WordEncoder(path, end_id))
+        make = lambda: WordEncoder(path, end_id, remember)
+        encoder = kept(f"encoder {path} {end_id}", make) if stay_warm else make()
         parts = (b.slice(a, 512) for b in batches for a in range(0, b.num_rows, 512))
         stream = (x for p in parts for x in zip(p.column(0).to_pylist(), encoder([t or "" for t in p.column(1).to_pylist()]), strict=True))
         types = [pa.int64()] * 7
@@ -212,4 +214,4 @@ def pack(docs: DataFrame, tokenizer_path: str | Callable[[], str], end_id: int =
             if rows:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=[x.split()[0] for x in PIECES.split(", ")])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, PIECES)
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(lean(run), PIECES)
