@@ -8,12 +8,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from jsonshape.llm import chaining, jaccard, mixing, packing, quality
+from jsonshape.llm import chaining, gather, jaccard, mixing, packing, quality
 from jsonshape.llm.common import new_path, stash
 from jsonshape.llm.queries import tokenizer_file
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 NEAR_WORDS, NEAR_PERCENT = 5, 80
+#: Words a packing worker remembers: fewer than alone, since idle workers keep them while other stages run.
+REMEMBER = 150_000
 
 
 def _documents(rows: DataFrame) -> DataFrame:
@@ -29,7 +31,9 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     """Of each group of documents linked by five-word Jaccard similarity of 0.8 or more, the one with the smallest id."""
     linked = stash(jaccard.link(docs, k=NEAR_WORDS, percent=NEAR_PERCENT), "groups")
     gone = linked.where("component_id <> doc_id").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*COLUMNS)
+    bits = gather.bloom(gone)  # of fixed size: only the texts that it lets through meet the exact join
+    stay = gather.sift(docs, "doc_id", bits, inside=True).join(gone, "doc_id", "left_anti").select(*docs.columns)
+    return stay.union(gather.sift(docs, "doc_id", bits, inside=False)).select(*COLUMNS)
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -40,14 +44,11 @@ def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Whole documents, each as often as the mix takes it."""
-    pieces = mixing.mix(docs, whole_documents=True)
-    times = pieces.where("shard is not null").groupBy("doc_id").agg(F.count("*").cast("int").alias("times"))
-    again = docs.join(times, "doc_id").withColumn("time", F.explode(F.sequence(F.lit(1), F.col("times"))))
-    return again.select(*COLUMNS)
+    return mixing.repeated(docs, mixing.mix(docs, whole_documents=True)).select(*COLUMNS)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return packing.pack(docs, tokenizer_file)
+    return packing.pack(docs, tokenizer_file, remember=REMEMBER, stay_warm=False)
 
 
 STAGES = [("quality_rules", quality_rules), ("near_duplicates", near_duplicates), ("repeated_passages", repeated_passages), ("source_mix", source_mix), ("packing", packed)]
