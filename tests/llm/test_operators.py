@@ -449,3 +449,13 @@ def test_sift_loses_nothing(spark, docs):
     bits = gather.bloom(ids)
     a, b = gather.sift(docs, "doc_id", bits, inside=True), gather.sift(docs, "doc_id", bits, inside=False)
     assert {r.doc_id for r in ids.collect()} <= {r.doc_id for r in a.collect()} and a.count() + b.count() == docs.count()
+
+
+def test_results_do_not_depend_on_batches(spark, docs):
+    whole = sorted(map(tuple, jaccard.link(docs, k=2, percent=50).collect())), sorted(map(str, chaining.passages(docs).collect()))
+    size = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "3")
+    try:
+        assert (sorted(map(tuple, jaccard.link(docs, k=2, percent=50).collect())), sorted(map(str, chaining.passages(docs).collect()))) == whole
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", size)
