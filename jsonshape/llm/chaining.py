@@ -6,8 +6,9 @@
 3. Chains: for a pair of documents, matches in increasing position of both are chained for the highest
    sum of seed weights less `gap_cost` times the words skipped on either side. The best predecessor of a match is a
    prefix maximum over the other document's positions of score + gap_cost * (pos + ref_pos): a Fenwick tree.
-4. Alignment: the words of a chain and a margin around it are fetched, matched in order, and the best run of matching
-   blocks is the passage, if it is long and alike enough. What seeds miss at the ends, the alignment finds.
+4. Alignment: the words of a chain and a margin around it are fetched and matched in order. Every run of matching blocks
+   that is long and alike enough is a passage: the best first, then those on either side of it. What seeds miss at the
+   ends, the alignment finds.
 
 Documents are read twice in all, whole. Defined results: null and empty texts have no passages; texts under k words
 neither. Rows that share a doc_id are one document. Passages repeated inside one document alone are no finding. Other
@@ -142,8 +143,8 @@ def chains(pos: np.ndarray, ref: np.ndarray, weight: float, gap_cost: float, lea
         while x >= 0 and not used[x]:
             used[x] = True
             first, x = x, back[x]
-        whole = score[j] - (score[x] if x >= 0 else 0.0)
-        if fresh and whole >= least:
+        own = score[j] - score[first] + weight  # without the chain that it hangs on, and the gap to it
+        if fresh and own >= least:
             out.append((p[first], p[j], r[first], r[j]))
     return out
 
@@ -165,29 +166,65 @@ def chained(found: DataFrame, k: int, gap_cost: float, least: float) -> DataFram
     return rows.mapInArrow(lean(run), ", ".join(f"{c} long" for c in names))
 
 
-def best_run(blocks: list[tuple[int, int, int]]) -> tuple[int, int, int, int, int] | None:
-    """Of matching blocks (i, j, size) in order, the run with most matched less skipped words: i0, i1, j0, j1, matched."""
-    best, here = None, None
-    for i, j, size in blocks:
-        if not size:
-            continue
-        if here:
-            gain = here[5] - max(i - here[1], j - here[3])
-            here = (here[0], i + size, here[2], j + size, here[4] + size, gain + size) if gain > 0 else None
-        here = here or (i, i + size, j, j + size, size, size)
-        if best is None or here[5] > best[5]:
-            best = here
-    return best and best[:5]
+Blocks = list[tuple[int, int, int]]
 
 
-def align(a: np.ndarray, b: np.ndarray) -> tuple[int, int, int, int, int] | None:
-    """The most alike run of two word-hash arrays."""
+def best_run(blocks: Blocks) -> tuple[int, int] | None:
+    """Of matching blocks (i, j, size) in order, the run with most matched less skipped words: its first and last block."""
+    best, here = None, None
+    for x, (i, j, size) in enumerate(blocks):
+        if here:
+            gain = here[1] - max(i - blocks[x - 1][0] - blocks[x - 1][2], j - blocks[x - 1][1] - blocks[x - 1][2])
+            here = (here[0], gain + size) if gain > 0 else None
+        here = here or (x, size)
+        if best is None or here[1] > best[2]:
+            best = (here[0], x, here[1])
+    return best and best[:2]
+
+
+def best_passage(blocks: Blocks, min_words: int, min_alike: float) -> tuple[int, int] | None:
+    """Of the runs that are long and alike enough, the one with most matched less skipped words: its first and last block."""
+    i, j, size = (np.array(x) for x in zip(*blocks, strict=True))
+    skipped = np.concatenate([[0], np.cumsum(np.maximum(np.diff(i) - size[:-1], np.diff(j) - size[:-1]))])
+    matched, best = np.concatenate([[0], np.cumsum(size)]), None
+    for x in range(len(size)):
+        common, di, dj = matched[x + 1 :] - matched[x], i[x:] + size[x:] - i[x], j[x:] + size[x:] - j[x]
+        gain = np.where((np.minimum(di, dj) >= min_words) & (common >= min_alike * np.maximum(di, dj)), common - skipped[x:] + skipped[x], -(1 << 60))
+        y = int(gain.argmax())
+        if gain[y] > -(1 << 60) and (best is None or gain[y] > best[2]):
+            best = (x, x + y, gain[y])
+    return best and best[:2]
+
+
+def runs(blocks: Blocks, min_words: int, min_alike: float) -> list[tuple[int, int, int, int, int]]:
+    """Disjoint passages i0, i1, j0, j1, matched of blocks in order: the best, then those before and after it in turn."""
+    out, todo = [], [[b for b in blocks if b[2]]]
+    while todo:
+        part = todo.pop()
+        if sum(b[2] for b in part) < min_alike * min_words:
+            continue
+        spot = best_run(part)
+        for _ in range(2):
+            if spot is None:
+                break
+            (i0, j0, _), (i1, j1, n) = part[spot[0]], part[spot[1]]
+            i1, j1, common = i1 + n, j1 + n, sum(b[2] for b in part[spot[0] : spot[1] + 1])
+            if min(i1 - i0, j1 - j0) >= min_words and common >= min_alike * max(i1 - i0, j1 - j0):
+                out.append((i0, i1, j0, j1, common))
+                todo += [part[: spot[0]], part[spot[1] + 1 :]]
+                break
+            spot = best_passage(part, min_words, min_alike)
+    return sorted(out)
+
+
+def align(a: np.ndarray, b: np.ndarray) -> Blocks:
+    """The matching blocks of two word-hash arrays in order."""
     if len(a) == len(b):
         same = a == b
         if same.mean() >= 0.9:
             edges = np.flatnonzero(np.diff(np.concatenate([[0], same.view(np.int8), [0]])))
-            return best_run([(int(x), int(x), int(y - x)) for x, y in zip(edges[::2], edges[1::2], strict=True)])
-    return best_run([tuple(m) for m in SequenceMatcher(None, a.tolist(), b.tolist(), autojunk=False).get_matching_blocks()])
+            return [(int(x), int(x), int(y - x)) for x, y in zip(edges[::2], edges[1::2], strict=True)]
+    return [tuple(m) for m in SequenceMatcher(None, a.tolist(), b.tolist(), autojunk=False).get_matching_blocks()]
 
 
 def aligned(cands: DataFrame, docs: DataFrame, k: int, margin: int, min_words: int, min_alike: float) -> DataFrame:
@@ -217,12 +254,9 @@ def aligned(cands: DataFrame, docs: DataFrame, k: int, margin: int, min_words: i
             chain, side, lo = (t.column(c).to_numpy() for c in ("chain", "side", "lo"))
             words, doc, ref, out = t.column("words").combine_chunks(), t.column("doc").to_numpy(), t.column("ref").to_numpy(), []
             for i in np.flatnonzero((chain[1:] == chain[:-1]) & (side[:-1] == 0) & (side[1:] == 1)):
-                got = align(np.frombuffer(words[i].as_buffer(), U), np.frombuffer(words[i + 1].as_buffer(), U))
-                if got:
-                    a0, a1, b0, b1, common = got
-                    alike = common / max(a1 - a0, b1 - b0)
-                    if min(a1 - a0, b1 - b0) >= min_words and alike >= min_alike:
-                        out.append((doc[i], lo[i] + a0, lo[i] + a1, ref[i], lo[i + 1] + b0, lo[i + 1] + b1, alike))
+                blocks = align(np.frombuffer(words[i].as_buffer(), U), np.frombuffer(words[i + 1].as_buffer(), U))
+                for a0, a1, b0, b1, common in runs(blocks, min_words, min_alike):
+                    out.append((doc[i], lo[i] + a0, lo[i] + a1, ref[i], lo[i + 1] + b0, lo[i + 1] + b1, common / max(a1 - a0, b1 - b0)))
             if out:
                 cols = list(zip(*out, strict=True))
                 yield pa.RecordBatch.from_arrays([*[pa.array(np.array(c, np.int64)) for c in cols[:6]], pa.array(cols[6])], names=[*names, "alike"])

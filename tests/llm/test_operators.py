@@ -429,6 +429,16 @@ def test_chains_against_all_subsets():
             assert not got
 
 
+def test_every_run_of_a_chain_is_a_passage(spark):
+    assert chaining.runs([(0, 0, 40), (60, 60, 40)], 50, 0.75) == [(0, 100, 0, 100, 80)]  # neither block is long enough alone
+    assert chaining.runs([(0, 0, 2), (30, 30, 100)], 50, 0.75) == [(30, 130, 30, 130, 100)]
+    for gap in (30, 60, 90):  # merged, merged too unlike, restarted
+        side = lambda s, n: " ".join(f"{s}{i}" for i in range(n))
+        rows = [(1, " ".join([side("p", 70), side("x", gap), side("q", 70)])), (2, " ".join([side("p", 70), side("y", gap), side("q", 70)]))]
+        covered = {w for r in chaining.passages(spark.createDataFrame(rows, "doc_id long, text string")).collect() for w in range(r.start_word, r.end_word)}
+        assert {*range(70), *range(70 + gap, 140 + gap)} <= covered
+
+
 def test_sums_of_arrays(spark):
     df = spark.range(1000).repartition(7)
     local = lambda batches: sum((np.bincount(b.column(0).to_numpy() % 10, minlength=10) for b in batches), np.zeros(10, np.int64))
