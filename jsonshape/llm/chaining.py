@@ -10,6 +10,9 @@
    that is long and alike enough is a passage: the best first, then those on either side of it. What seeds miss at the
    ends, the alignment finds.
 
+Seeds need runs of unchanged words, so they reach less than MIN_ALIKE where edits are spread evenly: see the README for
+the measured share of edited passages whose chain is aligned.
+
 Documents are read twice in all, whole. Defined results: null and empty texts have no passages; texts under k words
 neither. Rows that share a doc_id are one document. Passages repeated inside one document alone are no finding. Other
 columns are ignored by `passages` and kept by `remove`. Empty tables give no rows.
@@ -31,7 +34,7 @@ from jsonshape.llm.gather import bloom, sift
 from jsonshape.llm.shingles import U, WordHash, lower_words, windows
 
 Batches = Iterator[pa.RecordBatch]
-K, WINDOW, MIN_WORDS, MIN_ALIKE, GAP_COST, MARGIN = 7, 14, 50, 0.75, 0.15, 30
+K, WINDOW, MIN_WORDS, MIN_ALIKE, GAP_COST, MARGIN = 5, 5, 50, 0.75, 0.15, 30
 
 
 def minimizers(h: np.ndarray, window: int) -> np.ndarray:

@@ -439,6 +439,17 @@ def test_every_run_of_a_chain_is_a_passage(spark):
         assert {*range(70), *range(70 + gap, 140 + gap)} <= covered
 
 
+def test_passages_with_evenly_spread_edits(spark):
+    side = lambda s, n: [f"{s}{i}" for i in range(n)]
+    rows = []
+    for d in range(40):
+        p = side(f"p{d}_", 64)
+        rows.append((d, " ".join([*side(f"a{d}_", 90), *p, *side(f"b{d}_", 90)])))
+        rows.append((100 + d, " ".join([*side(f"c{d}_", 90), *[f"edit{d}_{i}" if i % 8 == 7 else w for i, w in enumerate(p)], *side(f"e{d}_", 90)])))
+    got = {r.doc_id: r.ref_id for r in chaining.passages(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert len(got) >= 38 and all(i == 100 + j for i, j in got.items())
+
+
 def test_sums_of_arrays(spark):
     df = spark.range(1000).repartition(7)
     local = lambda batches: sum((np.bincount(b.column(0).to_numpy() % 10, minlength=10) for b in batches), np.zeros(10, np.int64))
