@@ -9,11 +9,14 @@
 4. Alignment: the words of a chain and a margin around it are fetched and matched in order. Every run of matching blocks
    that is long and alike enough is a passage: the best first, then those on either side of it. What seeds miss at the
    ends, the alignment finds.
+5. Exact round: where frequent seeds have other leaders, a pair's matches can be too few. Stretches of a document all
+   of whose seeds occur in smaller ones, as far as no passage covers them, give the hash of every run of `min_words`
+   words, and each is matched with the smallest document that holds the same run: none that is shared word for word is lost.
 
 Seeds need runs of unchanged words, so they reach less than MIN_ALIKE where edits are spread evenly: see the README for
 the measured share of edited passages whose chain is aligned.
 
-Documents are read twice in all, whole. Defined results: null and empty texts have no passages; texts under k words
+Defined results: null and empty texts have no passages; texts under k words
 neither. Rows that share a doc_id are one document. Passages repeated inside one document alone are no finding. Other
 columns are ignored by `passages` and kept by `remove`. Empty tables give no rows.
 """
@@ -28,10 +31,11 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window as W
 
 from jsonshape.llm.common import WORD, kept, lean, sorted_groups, stash
-from jsonshape.llm.gather import bloom, sift
-from jsonshape.llm.shingles import U, WordHash, lower_words, windows
+from jsonshape.llm.gather import bloom, in_bloom, sift
+from jsonshape.llm.shingles import GOLD, U, WordHash, lower_words, mixed, windows
 
 Batches = Iterator[pa.RecordBatch]
 K, WINDOW, MIN_WORDS, MIN_ALIKE, GAP_COST, MARGIN = 5, 5, 50, 0.75, 0.15, 30
@@ -152,7 +156,20 @@ def chains(pos: np.ndarray, ref: np.ndarray, weight: float, gap_cost: float, lea
     return out
 
 
-def chained(found: DataFrame, k: int, gap_cost: float, least: float) -> DataFrame:
+def stretches(pos: np.ndarray, k: int, window: int, min_words: int) -> list[tuple[int, int]]:
+    """First and last + 1 words of the runs of words that may be shared whole, if long enough, from matched positions.
+
+    Inside a shared run no two seeds are more than `window` apart, and it goes on for less than that at either end.
+    """
+    at = np.unique(pos)
+    cut = np.flatnonzero(np.diff(at) > window)
+    first, last = at[np.concatenate([[0], cut + 1])], at[np.append(cut, len(at) - 1)]
+    spans = zip(np.maximum(first - window + 1, 0).tolist(), (last + k + window - 1).tolist(), strict=True)
+    return [(a, b) for a, b in spans if b - a >= min_words]
+
+
+def chained(found: DataFrame, k: int, window: int, min_words: int, gap_cost: float, least: float) -> DataFrame:
+    """Chains, and with a null ref the stretches from word a to b of a document that smaller ones may share."""
     names = ["doc", "ref", "a", "b", "ra", "rb"]
 
     def run(batches: Batches) -> Batches:
@@ -162,8 +179,10 @@ def chained(found: DataFrame, k: int, gap_cost: float, least: float) -> DataFram
             last = np.append(first[1:], len(doc))
             many = last - first > 1
             rows = [(doc[i], ref[i], *c) for i, j in zip(first[many].tolist(), last[many].tolist(), strict=True) for c in chains(pos[i:j], rp[i:j], float(k), gap_cost, least)]
+            ends = np.append(np.flatnonzero(doc[1:] != doc[:-1]) + 1, len(doc)).tolist()
+            rows += [(doc[i], None, a, b, None, None) for i, j in zip([0, *ends], ends, strict=False) for a, b in stretches(pos[i:j], k, window, min_words)]
             if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(np.array(x, np.int64)) for x in zip(*rows, strict=True)], names=names)
+                yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*rows, strict=True)], names=names)
 
     rows = found.repartition("doc").sortWithinPartitions("doc", "ref", "pos", "ref_pos")
     return rows.mapInArrow(lean(run), ", ".join(f"{c} long" for c in names))
@@ -267,13 +286,86 @@ def aligned(cands: DataFrame, docs: DataFrame, k: int, margin: int, min_words: i
     return slices.repartition("chain").sortWithinPartitions("chain", "side").mapInArrow(lean(run), ", ".join(f"{c} long" for c in names) + ", alike double")
 
 
+def run_hashes(h: np.ndarray, n: int) -> np.ndarray:
+    """Hash of each run of n words, whatever n at the cost of one pass: differences of a running polynomial sum."""
+    if len(h) < n:
+        return h[:0]
+    with np.errstate(over="ignore"):
+        power = np.cumprod(np.concatenate([[U(1)], np.full(len(h), GOLD, U)]))
+        back = np.cumprod(np.concatenate([[U(1)], np.full(len(h), U(pow(int(GOLD), -1, 1 << 64)), U)]))
+        total = np.concatenate([[U(0)], np.cumsum(mixed(h) * power[:-1])])
+        return mixed((total[n:] - total[:-n]) * back[: len(h) - n + 1])
+
+
+def exact_runs(docs: DataFrame, spans: DataFrame, known: DataFrame, min_words: int) -> DataFrame:
+    """Passages of min_words words or more that are shared word for word with a smaller document, not inside `known` ones.
+
+    spans: (doc, a, b), the stretches to look at.
+    """
+    over = known.groupBy(F.col("doc_id").alias("_id")).agg(F.collect_list(F.struct("start_word", "end_word")).alias("known"))
+    asked = spans.groupBy(F.col("doc").alias("doc_id")).agg(F.collect_list(F.struct("a", "b")).alias("spans"))
+    asked = asked.join(over, F.col("doc_id") == F.col("_id"), "left").select("doc_id", "spans", "known")
+    asked = stash(asked, "stretches")
+    wanted = sift(docs, "doc_id", bloom(asked.select("doc_id")), inside=True)
+
+    def open_runs(batches: Batches) -> Batches:
+        hashes = kept("words", WordHash)
+        for b in batches:
+            for at in range(0, b.num_rows, 256):
+                part, out = b.slice(at, 256), []
+                for d, spans, known, t in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), part.column(2).to_pylist(), part.column(3), strict=True):
+                    words = lower_words(t.as_py())
+                    todo = np.zeros(max(0, len(words) - min_words + 1), bool)
+                    for x in spans:
+                        todo[x["a"] : max(0, x["b"] - min_words + 1)] = True
+                    for x in known or ():
+                        todo[x["start_word"] : max(0, x["end_word"] - min_words + 1)] = False
+                    pos = np.flatnonzero(todo)
+                    if len(pos):
+                        out.append((run_hashes(hashes(words), min_words)[pos].view(np.int64), np.full(len(pos), d, np.int64), pos.astype(np.int32)))
+                if out:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names=["run", "doc", "pos"])
+
+    unknown = stash(asked.join(wanted, "doc_id").select("doc_id", "spans", "known", "text").mapInArrow(lean(open_runs), "run long, doc long, pos int"), "runs")
+    bits = docs.sparkSession.sparkContext.broadcast(bloom(unknown.select("run")))
+
+    def holders(batches: Batches) -> Batches:
+        hashes = kept("words", WordHash)
+        for b in batches:
+            for at in range(0, b.num_rows, 512):
+                part, out = b.slice(at, 512), []
+                for d, t in zip(part.column(0).to_pylist(), part.column(1), strict=True):
+                    words = lower_words(t.as_py())
+                    if len(words) >= min_words:
+                        h = run_hashes(hashes(words), min_words).view(np.int64)
+                        pos = np.flatnonzero(in_bloom(bits.value, h))
+                        if len(pos):
+                            out.append((h[pos], np.full(len(pos), d, np.int64), pos.astype(np.int32)))
+                if out:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names=["run", "ref", "ref_pos"])
+
+    first = docs.select("doc_id", "text").mapInArrow(lean(holders), "run long, ref long, ref_pos int").groupBy("run").agg(F.min(F.struct("ref", "ref_pos")).alias("x")).select("run", "x.*")
+    found = unknown.join(first, "run").where("ref < doc").select("doc", "ref", "pos", "ref_pos")
+    # runs that go on in both documents are one passage
+    line = W.partitionBy("doc").orderBy("ref", "pos", "ref_pos")
+    before = F.lag(F.struct("ref", (F.col("pos") + 1).alias("pos"), (F.col("ref_pos") + 1).alias("ref_pos"))).over(line)
+    new = F.when(before == F.struct("ref", "pos", "ref_pos"), 0).otherwise(1)
+    rows = found.withColumn("new", new).withColumn("piece", F.sum("new").over(line.rowsBetween(W.unboundedPreceding, W.currentRow)))
+    out = rows.groupBy("doc", "ref", "piece").agg(F.min("pos").alias("a"), F.max("pos").alias("b"), F.min("ref_pos").alias("ra"), F.max("ref_pos").alias("rb"))
+    cols = {"doc_id": "doc", "start_word": "a", "end_word": f"b + {min_words}", "ref_id": "ref", "ref_start": "ra", "ref_end": f"rb + {min_words}"}
+    return out.select(*[F.expr(f"cast({v} as long)").alias(c) for c, v in cols.items()], F.lit(1.0).alias("alike"))
+
+
 def passages(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", k: int = K, window: int = WINDOW, min_words: int = MIN_WORDS, min_alike: float = MIN_ALIKE, gap_cost: float = GAP_COST, margin: int = MARGIN) -> DataFrame:
     """Passages of at least `min_words` words that a document shares with one of a smaller id."""
     docs = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).where("doc_id is not null and text is not null")
     found = stash(matches(seeds(docs, k, window)), "matches")
     # a chain is worth aligning from a third of the words asked for: the rest may lie in the margins
-    cands = stash(chained(found, k, gap_cost, least=k + 0.1), "chains").where((F.col("b") - F.col("a") + k + 2 * margin >= min_words))
-    return aligned(cands, docs, k, margin, min_words, min_alike).dropDuplicates(["doc_id", "start_word", "end_word", "ref_id"])
+    cands = stash(chained(found, k, window, min_words, gap_cost, least=k + 0.1), "chains")
+    chains_ = cands.where(F.col("ref").isNotNull() & (F.col("b") - F.col("a") + k + 2 * margin >= min_words))
+    near = aligned(chains_, docs, k, margin, min_words, min_alike).dropDuplicates(["doc_id", "start_word", "end_word", "ref_id"])
+    near = stash(near, "passages-near")
+    return near.union(exact_runs(docs, cands.where("ref is null").select("doc", "a", "b"), near, min_words))
 
 
 def remove(docs: DataFrame, found: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:

@@ -450,6 +450,23 @@ def test_passages_with_evenly_spread_edits(spark):
     assert len(got) >= 38 and all(i == 100 + j for i, j in got.items())
 
 
+def test_passages_of_frequent_lines(spark):
+    line = lambda i: " ".join(f"line{i}_{j}" for j in range(20))
+    own = lambda d: " ".join(f"own{d}_{j}" for j in range(60))
+    rows = [(d, f"{own(d)} {line(d % 3)} {own(-d - 1)}") for d in [*range(1, 10), *range(50, 60)]]  # each line before X and between X and Y
+    rows += [(d, f"{own(d)} {line(0)} {line(1)} {line(2)} {own(-d - 1)}") for d in (20, 80)]
+    got = [r for r in chaining.passages(spark.createDataFrame(rows, "doc_id long, text string")).collect() if r.doc_id == 80]
+    assert {w for r in got for w in range(r.start_word, r.end_word)} >= set(range(60, 120)) and {r.ref_id for r in got} == {20}
+
+
+def test_run_hashes_are_those_of_the_words():
+    h = np.random.default_rng(1).integers(0, 5, 300).astype(np.uint64)
+    got, where = chaining.run_hashes(h, 4), collections.defaultdict(set)
+    for i in range(297):
+        where[tuple(h[i : i + 4])].add(got[i])
+    assert all(len(x) == 1 for x in where.values()) and len(set(got)) == len(where)
+
+
 def test_sums_of_arrays(spark):
     df = spark.range(1000).repartition(7)
     local = lambda batches: sum((np.bincount(b.column(0).to_numpy() % 10, minlength=10) for b in batches), np.zeros(10, np.int64))
