@@ -1,6 +1,7 @@
 """License scans: sparse TF-IDF cosine of notices and licence files to templates, then nearest-ancestor inheritance.
 
-Every line of a file, and the file as a whole, is a term vector; so is each template. Inverse document frequencies of
+Every line of a file, every run of lines of up to twice the longest template's terms, and the file as a whole, is a term
+vector; so is each template. Inverse document frequencies of
 the template terms come from all files; terms of no template weigh as much as a term of no file. Not every line is
 scored: the rarest terms of each template are chosen so that what is left of its norm lies under the threshold, and a
 text without any chosen term cannot reach it. That filter is exact.
@@ -59,6 +60,7 @@ class Matcher:
         self.names, self.idf, self.unseen, self.threshold = [n for n, _ in templates], idf, unseen, threshold
         self.vectors = []
         self.chosen: set[bytes] = set()
+        self.longest = 2 * max((len(terms(text)) for _, text in templates), default=0)
         for _, text in templates:
             v = {t: c * idf[t] for t, c in Counter(terms(text)).items()}
             norm = math.sqrt(sum(x * x for x in v.values()))
@@ -78,13 +80,29 @@ class Matcher:
         top = max((sum(x * v.get(t, 0.0) for t, x in w.items()) / norm, n) for w, n in zip(self.vectors, self.names, strict=True))
         return top if top[0] >= self.threshold else None
 
+    def spans(self, lines: list[list[bytes]]) -> Iterator[list[bytes]]:
+        """Terms of each line, and of each run of lines not too long for a template, that has a chosen term."""
+        marked = [not self.chosen.isdisjoint(x) for x in lines]
+        for i, line in enumerate(lines):
+            if marked[i]:
+                yield line
+            found, hit = list(line), marked[i]
+            for j in range(i + 1, len(lines)):
+                if len(found) + len(lines[j]) > self.longest:
+                    break
+                found += lines[j]
+                hit = hit or marked[j]
+                if hit:
+                    yield found
+
     def scan(self, text: str | None) -> tuple[str | None, float | None, bool]:
         """Licence, its cosine, and whether the whole text is a licence text."""
         low = (text or "").encode("utf-8", "surrogatepass").translate(_LOWER)
         if self.chosen.isdisjoint(low.split()):
             return None, None, False
         whole = self.best(low.split())
-        hits = [h for line in low.split(b"\n") if not self.chosen.isdisjoint(found := line.split()) and (h := self.best(found))]
+        lines = [x for line in low.split(b"\n") if (x := line.split())]
+        hits = [h for found in self.spans(lines) if (h := self.best(found))]
         top = max([*hits, *([whole] if whole else [])], default=None)
         return (top[1], top[0], whole is not None) if top else (None, None, False)
 

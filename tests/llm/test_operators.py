@@ -91,6 +91,17 @@ def test_license_filter_is_exact():
         assert m.best(found) is None or not m.chosen.isdisjoint(found)
 
 
+def test_wrapped_notices_in_longer_files(spark):
+    import textwrap
+
+    body = "\n".join(f"value{i} = compute{i}(left{i}, right{i})" for i in range(60))
+    wrap = lambda t, n: "\n".join(" * " + x for x in textwrap.wrap(t, n))
+    long = [(n, t) for n, t in licenses.TEMPLATES if len(t) > 100]
+    rows = [(i, f"{body}\n{wrap(t, width)}\n{body}") for i, (_, t, width) in enumerate((n, t, w) for n, t in long for w in (40, 70))]
+    got = {r.id: r.license for r in licenses.scan(spark.createDataFrame([*rows, (99, body)], "id long, text string"), keep=("id",)).collect()}
+    assert got == {99: None} | {i: long[i // 2][0] for i in range(2 * len(long))}
+
+
 def test_licenses_of_no_files(spark):
     files = spark.createDataFrame([], "id long, path string, text string")
     assert licenses.inherit(licenses.scan(files, keep=("id", "path"))).count() == 0
