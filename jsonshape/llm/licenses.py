@@ -156,7 +156,8 @@ def inherit(scanned: DataFrame, path: str = "path", speaks: Column | None = None
     dirs = rows.where("license is null and dir is not null").select("dir").distinct()
     parts = F.split("dir", "/")
     up = dirs.select("dir", F.explode(F.transform(F.sequence(F.lit(0), F.size(parts) - 1), lambda k: F.struct(k.alias("up"), F.array_join(F.slice(parts, 1, F.size(parts) - k), "/").alias("above")))).alias("a")).select("dir", "a.up", "a.above")
-    near = up.join(said.withColumnRenamed("dir", "above"), "above").groupBy("dir").agg(F.min(F.struct("up", "dir_license")).alias("x"))
+    root = dirs.where("dir <> '' and dir not like '/%'").select("dir", F.size(parts).alias("up"), F.lit("").alias("above"))  # of relative paths
+    near = up.union(root).join(said.withColumnRenamed("dir", "above"), "above").groupBy("dir").agg(F.min(F.struct("up", "dir_license")).alias("x"))
     near = near.select("dir", F.col("x.up").alias("levels_up"), F.col("x.dir_license").alias("near_license"))
     out = rows.join(near, "dir", "left")
     own = F.col("license").isNotNull()

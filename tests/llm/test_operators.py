@@ -91,6 +91,13 @@ def test_license_filter_is_exact():
         assert m.best(found) is None or not m.chosen.isdisjoint(found)
 
 
+def test_root_licence_is_inherited(spark):
+    rows = [(0, "LICENSE", "MIT"), (1, "src/x.c", None), (2, "a/b/y.c", None), (3, "top.c", None)]
+    scanned = spark.createDataFrame(rows, "id long, path string, license string").withColumn("is_license_file", F.col("id") == 0)
+    got = {r.id: (r.license, r.levels_up) for r in licenses.inherit(scanned).collect()}
+    assert got == {0: ("MIT", None), 1: ("MIT", 1), 2: ("MIT", 2), 3: ("MIT", 0)}
+
+
 def test_wrapped_notices_in_longer_files(spark):
     import textwrap
 
