@@ -23,6 +23,7 @@ columns are ignored by `passages` and kept by `remove`. Empty tables give no row
 
 from __future__ import annotations
 
+import bisect
 import re
 from collections.abc import Iterator
 from difflib import SequenceMatcher
@@ -33,71 +34,109 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
 
-from jsonshape.llm.common import WORD, kept, lean, sorted_groups, stash
+from jsonshape.llm.common import WORD, lean, sorted_groups, stash
 from jsonshape.llm.gather import bloom, in_bloom, sift
-from jsonshape.llm.shingles import GOLD, U, WordHash, lower_words, mixed, windows
+from jsonshape.llm.shingles import GOLD, U, mixed, text_hashes, windows
 
 Batches = Iterator[pa.RecordBatch]
 K, WINDOW, MIN_WORDS, MIN_ALIKE, GAP_COST, MARGIN = 5, 5, 50, 0.75, 0.15, 30
 
 
 def minimizers(h: np.ndarray, window: int) -> np.ndarray:
-    """Positions of the least hash (rightmost of equals) of each run of `window` hashes; of all, if there are fewer."""
+    """Positions of the least hash (all of equals) of each run of `window` hashes; of all, if there are fewer."""
     n = len(h)
     if not n:
         return np.empty(0, np.int64)
     w = min(window, n)
-    view = np.lib.stride_tricks.sliding_window_view(h[::-1], w)  # reversed, so that argmin finds the rightmost
-    at = np.arange(n - w, -1, -1) + (w - 1 - view.argmin(axis=1))
-    return np.unique(at)
+    least = h[: n - w + 1].copy()
+    for j in range(1, w):
+        np.minimum(least, h[j : n - w + 1 + j], out=least)
+    most = np.zeros(n, U)  # of the least of all runs that hold a position
+    for j in range(w):
+        np.maximum(most[j : n - w + 1 + j], least, out=most[j : n - w + 1 + j])
+    return np.flatnonzero(h == most)
 
 
-def seeds(docs: DataFrame, k: int, window: int) -> DataFrame:
+def seeds(docs: DataFrame, k: int, window: int, hot: np.ndarray | None = None, salts: int = 1) -> DataFrame:
+    """seed, salt, doc, pos: the salt of a hot seed is 1 to `salts`, by document, that of any other 0."""
+    hot = np.sort(hot) if hot is not None and len(hot) else None
+
     def run(batches: Batches) -> Batches:
-        hashes = kept("words", WordHash)
         for b in batches:
             for a in range(0, b.num_rows, 512):
                 part, out = b.slice(a, 512), []
-                for d, t in zip(part.column(0).to_pylist(), part.column(1), strict=True):
-                    words = lower_words(t.as_py())
+                for d, words in zip(part.column(0).to_pylist(), text_hashes(part.column(1)), strict=True):
                     if len(words) >= k:
-                        h = windows(hashes(words), k)
+                        h = windows(words, k)
                         at = minimizers(h, window)
-                        out.append((h[at].view(np.int64), np.full(len(at), d, np.int64), at.astype(np.int32)))
+                        seed = h[at].view(np.int64)
+                        salt = np.zeros(len(at), np.int32)
+                        if hot is not None:
+                            salt[hot[np.minimum(np.searchsorted(hot, seed), len(hot) - 1)] == seed] = 1 + int(mixed(np.array([d]).view(U))[0]) % salts
+                        out.append((seed, salt, np.full(len(at), d, np.int64), at.astype(np.int32)))
                 if out:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names=["seed", "doc", "pos"])
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names=["seed", "salt", "doc", "pos"])
+
+    return docs.mapInArrow(lean(run), "seed long, salt int, doc long, pos int")
+
 
-    return docs.mapInArrow(lean(run), "seed long, doc long, pos int")
+def hot_seeds(docs: DataFrame, k: int, window: int, sample_docs: int, share: float) -> np.ndarray:
+    """Seeds of at least `share` of a sample of `sample_docs` documents: they are salted, which changes no result's reach."""
+    rows = docs.count()
+    few = docs.sample(min(1.0, sample_docs / rows), seed=1) if rows else docs
+    counts = seeds(few, k, window).select("seed", "doc").distinct().groupBy("seed").agg(F.count("*").alias("n"))
+    least = max(8.0, share * min(rows, sample_docs))
+    return counts.where(F.col("n") >= least).orderBy(F.desc("n"), "seed").limit(1 << 16).toArrow().column("seed").to_numpy()
 
 
 def matches(postings: DataFrame) -> DataFrame:
-    """doc, ref, pos, ref_pos with ref < doc: each seed occurrence against its leader and the occurrence before it.
+    """doc, ref, pos, ref_pos with ref < doc: each seed occurrence against its leader and the occurrence before it; and
+    with a seed in place of a null ref the leaders of salted seeds, to be matched among themselves.
 
     A posting streams through: only its leader and last row are remembered.
     """
-    names = ["doc", "ref", "pos", "ref_pos"]
+    names = ["doc", "ref", "pos", "ref_pos", "seed"]
 
     def run(batches: Batches) -> Batches:
-        held: tuple[int, int, int, int, int] | None = None  # seed, leader's doc and position, last doc and position
+        held: tuple[int, int, int, int, int, int] | None = None  # seed, salt, leader's doc and position, last doc and position
         for b in batches:
             if not b.num_rows:
                 continue
-            seed, doc, pos = (b.column(c).to_numpy().astype(np.int64) for c in ("seed", "doc", "pos"))
-            first = np.flatnonzero(np.concatenate([[True], seed[1:] != seed[:-1]]))
+            seed, salt, doc, pos = (b.column(c).to_numpy().astype(np.int64) for c in ("seed", "salt", "doc", "pos"))
+            first = np.flatnonzero(np.concatenate([[True], (seed[1:] != seed[:-1]) | (salt[1:] != salt[:-1])]))
             size = np.diff(np.append(first, len(seed)))
             lead_doc, lead_pos = np.repeat(doc[first], size), np.repeat(pos[first], size)
             prev_doc, prev_pos = np.concatenate([doc[:1], doc[:-1]]), np.concatenate([pos[:1], pos[:-1]])
             prev_doc[first], prev_pos[first] = doc[first], pos[first]
-            if held and held[0] == seed[0]:
-                lead_doc[: size[0]], lead_pos[: size[0]] = held[1], held[2]
-                prev_doc[0], prev_pos[0] = held[3], held[4]
+            new = first
+            if held and held[:2] == (seed[0], salt[0]):
+                lead_doc[: size[0]], lead_pos[: size[0]] = held[2], held[3]
+                prev_doc[0], prev_pos[0] = held[4], held[5]
+                new = first[1:]
+            new = new[salt[new] > 0]
             a, c = doc != lead_doc, (doc != prev_doc) & (prev_doc != lead_doc)
-            held = (seed[-1], lead_doc[-1], lead_pos[-1], doc[-1], pos[-1])
-            if a.any():
+            held = (seed[-1], salt[-1], lead_doc[-1], lead_pos[-1], doc[-1], pos[-1])
+            if a.any() or len(new):
                 cols = [np.concatenate([doc[a], doc[c]]), np.concatenate([lead_doc[a], prev_doc[c]]), np.concatenate([pos[a], pos[c]]).astype(np.int32), np.concatenate([lead_pos[a], prev_pos[c]]).astype(np.int32)]
-                yield pa.RecordBatch.from_arrays([pa.array(x) for x in cols], names=names)
+                some, none = pa.array([None] * len(cols[0]), pa.int64()), [pa.array([None] * len(new), t) for t in (pa.int64(), pa.int32())]
+                yield pa.RecordBatch.from_arrays([*[pa.array(x) for x in cols], some], names=names)
+                if len(new):
+                    yield pa.RecordBatch.from_arrays([pa.array(doc[new]), none[0], pa.array(pos[new].astype(np.int32)), none[1], pa.array(seed[new])], names=names)
+
+    rows = postings.repartition("seed", "salt").sortWithinPartitions("seed", "salt", "doc", "pos")
+    return rows.mapInArrow(lean(run), "doc long, ref long, pos int, ref_pos int, seed long")
+
 
-    return postings.repartition("seed").sortWithinPartitions("seed", "doc", "pos").mapInArrow(lean(run), "doc long, ref long, pos int, ref_pos int")
+def all_matches(docs: DataFrame, k: int, window: int, sample_docs: int, share: float) -> DataFrame:
+    """doc, ref, pos, ref_pos: hot seeds are matched inside their salts, and then the leaders of these."""
+    salts = max(16, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    hot = hot_seeds(docs, k, window, sample_docs, share)
+    found = stash(matches(seeds(docs, k, window, hot, salts)), "matches")
+    inside = found.where("ref is not null").drop("seed")
+    if not len(hot):
+        return inside
+    leaders = found.where("ref is null").select("seed", F.lit(0).alias("salt"), "doc", "pos")
+    return inside.union(stash(matches(leaders), "matches").drop("seed"))
 
 
 class PrefixMax:
@@ -239,14 +278,90 @@ def runs(blocks: Blocks, min_words: int, min_alike: float) -> list[tuple[int, in
     return sorted(out)
 
 
+def rising(j: np.ndarray) -> np.ndarray:
+    """Indices of a longest strictly rising part of j."""
+    if len(j) < 2 or (np.diff(j) > 0).all():
+        return np.arange(len(j))
+    tails: list[int] = []
+    ends: list[int] = []
+    back = [-1] * len(j)
+    for x, v in enumerate(j.tolist()):
+        at = bisect.bisect_left(tails, v)
+        back[x] = ends[at - 1] if at else -1
+        tails[at : at + 1], ends[at : at + 1] = [v], [x]
+    out, x = [], ends[-1]
+    while x >= 0:
+        out.append(x)
+        x = back[x]
+    return np.array(out[::-1])
+
+
+def anchors(a: np.ndarray, b: np.ndarray, k: int = 4) -> Blocks:
+    """Runs of words around k-word windows that each side holds once, in order on both sides."""
+    if min(len(a), len(b)) < k:
+        return []
+    sides = []
+    for x in (a, b):
+        h, at, n = np.unique(windows(x.astype(U), k), return_index=True, return_counts=True)
+        sides.append((h[n == 1], at[n == 1]))
+    _, x, y = np.intersect1d(sides[0][0], sides[1][0], assume_unique=True, return_indices=True)
+    i, j = sides[0][1][x], sides[1][1][y]
+    order = np.argsort(i)
+    i, j = i[order], j[order]
+    keep = rising(j)
+    out: Blocks = []
+    for p, q in zip(i[keep].tolist(), j[keep].tolist(), strict=True):
+        n = k
+        if out:
+            i0, j0, m = out[-1]
+            if p - q == i0 - j0 and p <= i0 + m:
+                out[-1] = (i0, j0, p + n - i0)
+                continue
+            over = max(0, i0 + m - p, j0 + m - q)
+            p, q, n = p + over, q + over, n - over
+        if n > 0:
+            out.append((p, q, n))
+    return out
+
+
 def align(a: np.ndarray, b: np.ndarray) -> Blocks:
-    """The matching blocks of two word-hash arrays in order."""
+    """The matching blocks of two word-hash arrays in order: windows that stand once on each side, and what lies between."""
     if len(a) == len(b):
         same = a == b
         if same.mean() >= 0.9:
             edges = np.flatnonzero(np.diff(np.concatenate([[0], same.view(np.int8), [0]])))
             return [(int(x), int(x), int(y - x)) for x, y in zip(edges[::2], edges[1::2], strict=True)]
-    return [tuple(m) for m in SequenceMatcher(None, a.tolist(), b.tolist(), autojunk=False).get_matching_blocks()]
+    out: Blocks = []
+    i = j = 0
+    for p, q, n in [*anchors(a, b), (len(a), len(b), 0)]:
+        if p > i and q > j:
+            gaps = SequenceMatcher(None, a[i:p].tolist(), b[j:q].tolist(), autojunk=False).get_matching_blocks()
+            out += [(i + m.a, j + m.b, m.size) for m in gaps if m.size]
+        if n:
+            out.append((p, q, n))
+        i, j = p + n, q + n
+    joined: Blocks = []
+    for p, q, n in out:
+        if joined and joined[-1][0] + joined[-1][2] == p and joined[-1][1] + joined[-1][2] == q:
+            joined[-1] = (joined[-1][0], joined[-1][1], joined[-1][2] + n)
+        else:
+            joined.append((p, q, n))
+    return joined
+
+
+def word_hashes(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """doc_id, words (32-bit hashes) of the documents whose id may be among the given ones."""
+    bits = docs.sparkSession.sparkContext.broadcast(bloom(ids))
+
+    def run(batches: Batches) -> Batches:
+        for b in batches:
+            if b.num_rows:
+                few = b.filter(pa.array(in_bloom(bits.value, b.column(0).to_numpy())))
+                for at in range(0, few.num_rows, 512):
+                    part = few.slice(at, 512)
+                    yield pa.RecordBatch.from_arrays([part.column(0), pa.array([h.astype(np.uint32).tobytes() for h in text_hashes(part.column(1))], pa.binary())], names=["doc_id", "words"])
+
+    return docs.mapInArrow(lean(run), "doc_id long, words binary")
 
 
 def aligned(cands: DataFrame, docs: DataFrame, k: int, margin: int, min_words: int, min_alike: float) -> DataFrame:
@@ -254,21 +369,9 @@ def aligned(cands: DataFrame, docs: DataFrame, k: int, margin: int, min_words: i
     sides = F.array(F.struct(F.lit(0).alias("side"), F.col("doc").alias("doc_id"), F.col("a").alias("lo"), F.col("b").alias("hi")), F.struct(F.lit(1).alias("side"), F.col("ref").alias("doc_id"), F.col("ra").alias("lo"), F.col("rb").alias("hi")))
     asked = cands.withColumn("chain", F.xxhash64("doc", "ref", "a", "ra")).select("chain", "doc", "ref", F.explode(sides).alias("x")).select("chain", "doc", "ref", "x.*")
     asked = asked.withColumn("lo", F.greatest(F.col("lo") - margin, F.lit(0))).withColumn("hi", F.col("hi") + k + margin)
-
-    def cut(batches: Batches) -> Batches:
-        hashes = kept("words", WordHash)
-        for b in batches:
-            for at in range(0, b.num_rows, 256):
-                part = b.slice(at, 256)
-                words, before = [], None
-                for d, lo, hi, t in zip(part.column("doc_id").to_pylist(), part.column("lo").to_pylist(), part.column("hi").to_pylist(), part.column("text"), strict=True):
-                    if before is None or before[0] != d:
-                        before = (d, lower_words(t.as_py()))
-                    words.append(hashes(before[1][lo:hi]).tobytes())
-                yield pa.RecordBatch.from_arrays([part.column("chain"), part.column("doc"), part.column("ref"), part.column("side"), part.column("lo"), pa.array(words, pa.binary())], names=["chain", "doc", "ref", "side", "lo", "words"])
-
-    wanted = sift(docs, "doc_id", bloom(asked.select("doc_id")), inside=True)
-    slices = asked.join(wanted, "doc_id").select("chain", "doc", "ref", "side", "lo", "hi", "doc_id", "text").mapInArrow(lean(cut), "chain long, doc long, ref long, side int, lo long, words binary")
+    # slices are cut in the JVM, row by row: a text asked for by many chains is never repeated as a whole
+    cut = F.expr("substring(words, cast(4 * lo + 1 as int), cast(4 * (hi - lo) as int))")
+    slices = asked.join(word_hashes(docs, asked.select("doc_id")), "doc_id").select("chain", "doc", "ref", "side", "lo", cut.alias("words"))
     names = ["doc_id", "start_word", "end_word", "ref_id", "ref_start", "ref_end"]
 
     def run(batches: Batches) -> Batches:
@@ -276,7 +379,7 @@ def aligned(cands: DataFrame, docs: DataFrame, k: int, margin: int, min_words: i
             chain, side, lo = (t.column(c).to_numpy() for c in ("chain", "side", "lo"))
             words, doc, ref, out = t.column("words").combine_chunks(), t.column("doc").to_numpy(), t.column("ref").to_numpy(), []
             for i in np.flatnonzero((chain[1:] == chain[:-1]) & (side[:-1] == 0) & (side[1:] == 1)):
-                blocks = align(np.frombuffer(words[i].as_buffer(), U), np.frombuffer(words[i + 1].as_buffer(), U))
+                blocks = align(np.frombuffer(words[i].as_buffer(), np.uint32), np.frombuffer(words[i + 1].as_buffer(), np.uint32))
                 for a0, a1, b0, b1, common in runs(blocks, min_words, min_alike):
                     out.append((doc[i], lo[i] + a0, lo[i] + a1, ref[i], lo[i + 1] + b0, lo[i + 1] + b1, common / max(a1 - a0, b1 - b0)))
             if out:
@@ -309,12 +412,10 @@ def exact_runs(docs: DataFrame, spans: DataFrame, known: DataFrame, min_words: i
     wanted = sift(docs, "doc_id", bloom(asked.select("doc_id")), inside=True)
 
     def open_runs(batches: Batches) -> Batches:
-        hashes = kept("words", WordHash)
         for b in batches:
             for at in range(0, b.num_rows, 256):
                 part, out = b.slice(at, 256), []
-                for d, spans, known, t in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), part.column(2).to_pylist(), part.column(3), strict=True):
-                    words = lower_words(t.as_py())
+                for d, spans, known, words in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), part.column(2).to_pylist(), text_hashes(part.column(3)), strict=True):
                     todo = np.zeros(max(0, len(words) - min_words + 1), bool)
                     for x in spans:
                         todo[x["a"] : max(0, x["b"] - min_words + 1)] = True
@@ -322,7 +423,7 @@ def exact_runs(docs: DataFrame, spans: DataFrame, known: DataFrame, min_words: i
                         todo[x["start_word"] : max(0, x["end_word"] - min_words + 1)] = False
                     pos = np.flatnonzero(todo)
                     if len(pos):
-                        out.append((run_hashes(hashes(words), min_words)[pos].view(np.int64), np.full(len(pos), d, np.int64), pos.astype(np.int32)))
+                        out.append((run_hashes(words, min_words)[pos].view(np.int64), np.full(len(pos), d, np.int64), pos.astype(np.int32)))
                 if out:
                     yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names=["run", "doc", "pos"])
 
@@ -330,14 +431,12 @@ def exact_runs(docs: DataFrame, spans: DataFrame, known: DataFrame, min_words: i
     bits = docs.sparkSession.sparkContext.broadcast(bloom(unknown.select("run")))
 
     def holders(batches: Batches) -> Batches:
-        hashes = kept("words", WordHash)
         for b in batches:
             for at in range(0, b.num_rows, 512):
                 part, out = b.slice(at, 512), []
-                for d, t in zip(part.column(0).to_pylist(), part.column(1), strict=True):
-                    words = lower_words(t.as_py())
+                for d, words in zip(part.column(0).to_pylist(), text_hashes(part.column(1)), strict=True):
                     if len(words) >= min_words:
-                        h = run_hashes(hashes(words), min_words).view(np.int64)
+                        h = run_hashes(words, min_words).view(np.int64)
                         pos = np.flatnonzero(in_bloom(bits.value, h))
                         if len(pos):
                             out.append((h[pos], np.full(len(pos), d, np.int64), pos.astype(np.int32)))
@@ -356,10 +455,10 @@ def exact_runs(docs: DataFrame, spans: DataFrame, known: DataFrame, min_words: i
     return out.select(*[F.expr(f"cast({v} as long)").alias(c) for c, v in cols.items()], F.lit(1.0).alias("alike"))
 
 
-def passages(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", k: int = K, window: int = WINDOW, min_words: int = MIN_WORDS, min_alike: float = MIN_ALIKE, gap_cost: float = GAP_COST, margin: int = MARGIN) -> DataFrame:
+def passages(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", k: int = K, window: int = WINDOW, min_words: int = MIN_WORDS, min_alike: float = MIN_ALIKE, gap_cost: float = GAP_COST, margin: int = MARGIN, sample_docs: int = 4000, hot_share: float = 0.005) -> DataFrame:
     """Passages of at least `min_words` words that a document shares with one of a smaller id."""
     docs = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).where("doc_id is not null and text is not null")
-    found = stash(matches(seeds(docs, k, window)), "matches")
+    found = all_matches(docs, k, window, sample_docs, hot_share)
     # a chain is worth aligning from a third of the words asked for: the rest may lie in the margins
     cands = stash(chained(found, k, window, min_words, gap_cost, least=k + 0.1), "chains")
     chains_ = cands.where(F.col("ref").isNotNull() & (F.col("b") - F.col("a") + k + 2 * margin >= min_words))

@@ -44,13 +44,29 @@ def new_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
+_STASHED: list[str] = []
+
+
 def stash(df: DataFrame, name: str) -> DataFrame:
     """Write to the shared folder and read again: cuts lineage and survives the loss of executors."""
     path = new_path(df.sparkSession, name)
     df.write.option("compression", "zstd").parquet(path)
+    _STASHED.append(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+@contextlib.contextmanager
+def temporary(spark: SparkSession) -> Iterator[None]:
+    """Tables stashed inside are removed at its end: for results that are written by then."""
+    mark = len(_STASHED)
+    try:
+        yield
+    finally:
+        for path in _STASHED[mark:]:
+            drop_path(spark, path)
+        del _STASHED[mark:]
+
+
 def drop_path(spark: SparkSession, path: str) -> None:
     """Remove a table of the shared folder once nothing reads it any more."""
     where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
@@ -89,8 +105,10 @@ def lean(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) ->
     """A function for mapInArrow that tidies up when its task ends."""
 
     def wrapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        yield from run(batches)
-        tidy()
+        try:
+            yield from run(batches)
+        finally:
+            tidy()
 
     return wrapped
 
@@ -130,6 +148,7 @@ def components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
     Each round hooks every neighbourhood onto its smallest member (large star, then small star), each a
     min-aggregation by key and so free of unbounded groups; rounds are logarithmic in the diameter in practice.
     """
+    spark = links.sparkSession
     edges = stash(links.select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).where("hi <> lo").distinct(), "cc")
     for _ in range(max_rounds):
         both = edges.select("hi", "lo").union(edges.select("lo", "hi")).toDF("u", "v")
@@ -139,11 +158,12 @@ def components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
         star = hooked.union(low.where("m < u").select(F.col("u").alias("hi"), F.col("m").alias("lo"))).where("hi <> lo").distinct()
         least = star.groupBy("hi").agg(F.min("lo").alias("m"))
         small = star.join(least, "hi").where("lo <> m").select(F.col("lo").alias("hi"), F.col("m").alias("lo"))
-        new = stash(small.union(least.select("hi", F.col("m").alias("lo"))).distinct(), "cc")
-        if small_done(new):
-            edges = new
+        old = _STASHED[-1]
+        edges = stash(small.union(least.select("hi", F.col("m").alias("lo"))).distinct(), "cc")
+        drop_path(spark, old)
+        _STASHED.remove(old)
+        if small_done(edges):
             break
-        edges = new
     else:
         raise RuntimeError("components did not settle")
     stars = edges.groupBy("hi").agg(F.min("lo").alias("component")).withColumnRenamed("hi", "id")
