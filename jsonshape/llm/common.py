@@ -142,14 +142,37 @@ def sorted_groups(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[pa.Ta
         yield pa.concat_tables(held).combine_chunks()
 
 
-def components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
+def joined_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(id, component) of batches (hi, lo), by union-find."""
+    root: dict[int, int] = {}
+
+    def find(x: int) -> int:
+        while (up := root.setdefault(x, x)) != x:
+            root[x] = root[up]
+            x = up
+        return x
+
+    for b in batches:
+        for x, y in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+            x, y = find(x), find(y)
+            root[max(x, y)] = min(x, y)
+    ids = list(root)
+    for a in range(0, len(ids), 100_000):
+        part = ids[a : a + 100_000]
+        yield pa.RecordBatch.from_arrays([pa.array(part, pa.int64()), pa.array([find(x) for x in part], pa.int64())], names=["id", "component"])
+
+
+def components(links: DataFrame, max_rounds: int = 60, one_task: int = 1 << 19) -> DataFrame:
     """(id, component): the smallest id reachable, for every id in links(a, b).
 
-    Each round hooks every neighbourhood onto its smallest member (large star, then small star), each a
-    min-aggregation by key and so free of unbounded groups; rounds are logarithmic in the diameter in practice.
+    Up to `one_task` links, by their checked number, are joined up in one executor task. Beyond it, each round hooks every
+    neighbourhood onto its smallest member (large star, then small star), each a min-aggregation by key and so free of
+    unbounded groups; rounds are logarithmic in the diameter in practice.
     """
     spark = links.sparkSession
     edges = stash(links.select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).where("hi <> lo").distinct(), "cc")
+    if edges.count() <= one_task:
+        return edges.coalesce(1).mapInArrow(lean(joined_up), "id long, component long")
     for _ in range(max_rounds):
         both = edges.select("hi", "lo").union(edges.select("lo", "hi")).toDF("u", "v")
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
@@ -173,5 +196,6 @@ def components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
 
 def small_done(edges: DataFrame) -> bool:
     """Whether edges are stars: no node both hangs on another and has something hanging on it, and none hangs twice."""
-    twice = edges.groupBy("hi").count().where("count > 1").select("hi").limit(1).count()
-    return not twice and not edges.select(F.col("lo").alias("hi")).join(edges.select("hi"), "hi", "left_semi").limit(1).count()
+    ends = edges.select(F.explode(F.array(F.struct(F.col("hi").alias("x"), F.lit(1).alias("up")), F.struct(F.col("lo").alias("x"), F.lit(0).alias("up")))).alias("e"))
+    nodes = ends.groupBy("e.x").agg(F.sum("e.up").alias("ups"), F.count("*").alias("n"))
+    return nodes.where("ups > 1 or (ups > 0 and n > ups)").isEmpty()

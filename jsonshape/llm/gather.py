@@ -23,7 +23,8 @@ def sum_arrays(df: DataFrame, local: Callable[[Iterator[pa.RecordBatch]], np.nda
     all partitions; what reaches the driver is one array. Addition is in double precision and in order of partition;
     `combine` may be another associative operation, such as np.bitwise_or.
     """
-    fan = max(1, int(df.rdd.getNumPartitions() ** 0.5))
+    parts = df.rdd.getNumPartitions()
+    fan = max(1, int(parts**0.5))
     step = -(-size // chunks)
 
     def packed(rows: list[tuple[int, int, np.ndarray]]) -> pa.RecordBatch:
@@ -44,10 +45,12 @@ def sum_arrays(df: DataFrame, local: Callable[[Iterator[pa.RecordBatch]], np.nda
         return pa.Table.from_batches([packed([(t.column("chunk")[0].as_py(), min(t.column("part").to_pylist()), total.astype(dtype))])])
 
     rows = df.mapInArrow(lean(emit), SHAPE).withColumn("slot", F.col("part") % fan)
-    once = rows.groupBy("chunk", "slot").applyInArrow(add, SHAPE)
+    met = rows
+    if parts > 1:
+        met = rows.groupBy("chunk", "slot").applyInArrow(add, SHAPE).groupBy("chunk").applyInArrow(add, SHAPE)
     out = np.zeros(size, dtype)
     z = zstandard.ZstdDecompressor()
-    for r in once.groupBy("chunk").applyInArrow(add, SHAPE).collect():
+    for r in met.collect():
         got = np.frombuffer(z.decompress(r.data), dtype)
         out[r.chunk * step : r.chunk * step + len(got)] = got
     return out
@@ -64,8 +67,13 @@ def bloom_cells(ids: np.ndarray) -> list[np.ndarray]:
     return [((h >> np.uint64(s)) & np.uint64((1 << BLOOM_BITS) - 1)).astype(np.int64) for s in (0, 19, 38)]
 
 
-def bloom(ids: DataFrame) -> np.ndarray:
-    """A filter of 4 MB, whatever the number of ids (one long column): it never misses one; with many it lets more through."""
+def bloom(ids: DataFrame, one_task: int = 1 << 20) -> np.ndarray:
+    """A filter of 4 MB, whatever the number of ids (one long column): it never misses one; with many it lets more through.
+
+    Few ids, by their checked number, are read by one task.
+    """
+    if ids.limit(one_task + 1).count() <= one_task:
+        ids = ids.coalesce(1)
 
     def local(batches: Iterator[pa.RecordBatch]) -> np.ndarray:
         bits = np.zeros(1 << BLOOM_BITS, bool)

@@ -6,17 +6,17 @@
    `bucket_rows` rows, then rows inside a bucket), so a source with most of the rows is no single task.
 3. The quotas, in blocks of words, go down a binary tree to the output shards: at each node the left child draws half of
    the blocks, and how many of each source is a sequential hypergeometric draw by inversion around the mode.
-4. A shard's share of a source is a run of its line, disjoint from all others; documents give it the words that fall
-   into it. Inside a shard rows are ordered by hash (`shuffled`).
+4. The blocks of a source are permuted, and each shard draws its number of them from the permuted row: disjoint blocks
+   that cover the quota. A document gives each shard the words of its blocks, or goes whole where its middle word lies.
+5. Inside a shard rows are ordered by hash (`shuffled`).
 
 Defined results: a null text has no words and is taken 0 times; null sources are one source, the last; repeated rows are
-separate documents; an empty table gives no rows. Runs agree: every draw is a hash of `seed`. All sources together are
-one row of the tree: their number, not their size, must fit a task.
+separate documents, told apart by a number (`twin`); an empty table gives no rows. Runs agree: every draw is a hash of
+`seed`. All sources together are one row of the tree: their number, not their size, must fit a task.
 """
 
 from __future__ import annotations
 
-
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame
@@ -26,6 +26,9 @@ from pyspark.sql.window import Window as W
 from jsonshape.llm.common import WORD, n_words, stash
 
 WEIGHTS = (5.0, 2.0, 1.0)
+#: A prime above any number of blocks of a source, so that steps of it go through them all.
+STEP = (1 << 31) - 1
+KEY = ("doc_id", "source", "text_hash", "twin")
 
 
 def targets(sizes: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float = 1.5, most: float = 2.0) -> DataFrame:
@@ -96,31 +99,44 @@ def split_quotas(quotas: DataFrame, shards: int, seed: int) -> DataFrame:
     return nodes.select(F.col("node").alias("shard"), F.explode("q").alias("x")).select("shard", "x.src", "x.blocks")
 
 
-def mix(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", source: str = "source", weights: tuple[float, ...] = WEIGHTS, share: float = 1.5, most: float = 2.0, shards: int = 64, seed: int = 0, bucket_rows: int = 4000, whole_documents: bool = False) -> DataFrame:
-    """Pieces of the mix: doc_id, source, text_hash, h, size, source_size, target, shard, copy, from_word, to_word, place.
+def text_hash(text: str) -> Column:
+    return F.xxhash64(F.coalesce(F.col(text), F.lit("")))
+
+
+def numbered(rows: DataFrame, name: str, *key: str) -> DataFrame:
+    """Rows of one key numbered from 1: the key tells equal rows apart by nothing else."""
+    return rows.withColumn(name, F.row_number().over(W.partitionBy(*key).orderBy(F.lit(0))))
+
+
+def mix(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", source: str = "source", weights: tuple[float, ...] = WEIGHTS, share: float = 1.5, most: float = 2.0, shards: int | None = 64, seed: int = 0, bucket_rows: int = 1000, least_block: int = 256, shard_words: int = 1 << 22, whole_documents: bool = False) -> DataFrame:
+    """Pieces of the mix: KEY, h, size, source_size, target, shard, copy, from_word, to_word, place.
 
     A document that the mix does not take gives one row with a null shard. With `whole_documents` a document goes
-    whole to the shard in which its middle word falls, and targets hold to within one document.
+    whole to the shard in which its middle word falls, and targets hold to within one document. `shards` is a power of
+    two; None takes as many as give a shard at most `shard_words` words.
     """
     src = F.when(F.col(source).isNull(), "n").otherwise(F.concat(F.lit("a"), F.col(source)))
-    rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(source).alias("source"), src.alias("src"), n_words(F.col(text)).alias("size"), F.xxhash64(F.coalesce(F.col(text), F.lit(""))).alias("text_hash"))
-    rows = stash(rows.withColumn("h", F.xxhash64(F.lit(seed), "doc_id", "text_hash")), "mix")
+    rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(source).alias("source"), text_hash(text).alias("text_hash"), src.alias("src"), n_words(F.col(text)).alias("size"))
+    rows = numbered(rows, "twin", *KEY[:3])
+    rows = stash(rows.withColumn("h", F.xxhash64(F.lit(seed), "doc_id", "text_hash", "twin")), "mix")
     n = rows.count()
     buckets = min(65536, max(16, n // bucket_rows))
     goal = targets(rows, weights, share, most).withColumn("quota", F.least(F.round("target"), most * F.col("source_size")).cast("long"))
     goal = stash(goal, "mix-targets")
     everything = goal.agg(F.sum("quota")).first()[0] or 0
-    block = max(1, -(-everything // (shards * 1024)))
+    if shards is None:
+        shards = 1 << max(0, (-(-everything // shard_words) - 1).bit_length())
+    block = max(least_block, -(-everything // (shards * 1024)))
     parts = split_quotas(goal.select("src", F.ceil(F.col("quota") / block).cast("long").alias("blocks")), shards, seed)
     ends = F.sum("blocks").over(W.partitionBy("src").orderBy("shard"))
-    parts = stash(parts.select("src", "shard", (ends * block).alias("end")), "mix-parts")
-    ranges = parts.groupBy("src").agg(F.sort_array(F.collect_list(F.struct("shard", "end"))).alias("ends"))
-    goal = goal.join(ranges, "src").withColumn("ends", F.transform("ends", lambda x: F.least(x["end"], F.col("quota"))))
+    parts = stash(parts.select("src", "shard", ends.alias("end")), "mix-parts")
+    ranges = parts.groupBy("src").agg(F.transform(F.sort_array(F.collect_list(F.struct("shard", "end"))), lambda x: x["end"]).alias("ends"))
+    goal = goal.join(ranges, "src").withColumn("blocks", F.ceil(F.col("quota") / block).cast("long"))
 
     rows = rows.withColumn("bucket", ((F.shiftright("h", 48) + 32768) * buckets / 65536).cast("int"))
     heads = rows.groupBy("src", "bucket").agg(F.sum("size").alias("in_bucket"))
     heads = heads.withColumn("head", F.sum("in_bucket").over(W.partitionBy("src").orderBy("bucket")) - F.col("in_bucket")).drop("in_bucket")
-    here = F.sum("size").over(W.partitionBy("src", "bucket").orderBy("h", "doc_id", "text_hash").rowsBetween(W.unboundedPreceding, W.currentRow)) - F.col("size")
+    here = F.sum("size").over(W.partitionBy("src", "bucket").orderBy("h", "doc_id", "text_hash", "twin").rowsBetween(W.unboundedPreceding, W.currentRow)) - F.col("size")
     rows = rows.withColumn("here", here).join(heads, ["src", "bucket"]).withColumn("start", F.col("head") + F.col("here")).drop("head", "here", "bucket")
     rows = rows.join(goal, "src")
 
@@ -129,44 +145,52 @@ def mix(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", source: str
         copies = F.transform(copies, lambda x: F.struct(x["copy"].alias("copy"), (x["a"] + F.floor(F.col("size") / 2)).alias("a"), (x["a"] + F.floor(F.col("size") / 2) + 1).alias("b")))
     else:
         copies = F.transform(copies, lambda x: F.struct(x["copy"].alias("copy"), x["a"].alias("a"), (x["a"] + F.col("size")).alias("b")))
-    taken = F.filter(copies, lambda x: (x["a"] < F.col("quota")) & (x["b"] > x["a"]) & (F.col("source_size") > 0))
-    rows = rows.select("doc_id", "source", "text_hash", "h", "size", "source_size", "target", "quota", "start", "ends", F.explode_outer(taken).alias("x"))
-    low = F.size(F.filter("ends", lambda e: e <= F.col("x.a")))
-    high = F.size(F.filter("ends", lambda e: e < F.least(F.col("x.b"), F.col("quota"))))
-    rows = rows.withColumn("shard", F.explode_outer(F.when(F.col("x").isNotNull(), F.sequence(low, F.greatest(low, high)))))
-    first = F.greatest(F.col("x.a"), F.when(F.col("shard") > 0, F.get("ends", F.col("shard") - 1)).otherwise(F.lit(0)))
-    last = F.least(F.col("x.b"), F.get("ends", F.col("shard")))
+    taken = F.filter(copies, lambda x: (x["a"] < F.col("quota")) & (F.col("size") > 0))
+    mine = ["doc_id", "source", "text_hash", "twin", "src", "h", "size", "source_size", "target", "quota", "start"]
+    rows = rows.select(*mine, "ends", "blocks", F.explode_outer(taken).alias("x"))
+    last = F.floor((F.least(F.col("x.b"), F.col("quota")) - 1) / block)
+    rows = rows.select(*mine, "ends", "blocks", "x", F.explode_outer(F.when(F.col("x").isNotNull(), F.sequence(F.floor(F.col("x.a") / block), last))).alias("block"))
+    drawn = F.pmod(F.col("block") * F.pmod(F.lit(STEP), F.col("blocks")) + F.pmod(F.xxhash64(F.lit(seed + 2), "src"), F.col("blocks")), F.col("blocks"))
+    # the permuted row goes to the shards by their numbers of blocks: a search for the first end beyond, by halves
+    shard = F.when(F.col("block").isNotNull(), _first_above("ends", drawn, shards))
+    low = F.greatest(F.col("x.a"), F.col("block") * block)
+    high = F.least(F.col("x.b"), F.col("quota"), (F.col("block") + 1) * block)
     base = F.col("start") + F.col("x.copy") * F.col("source_size")
-    cut = (F.lit(0).cast("long"), F.col("size")) if whole_documents else (first - base, last - base)
-    out = rows.select("doc_id", "source", "text_hash", "h", "size", "source_size", "target", "shard", F.col("x.copy").alias("copy"), F.when(F.col("shard").isNotNull(), cut[0]).alias("from_word"), F.when(F.col("shard").isNotNull(), cut[1]).alias("to_word"))
-    return out.where("shard is null or to_word > from_word").withColumn("place", F.xxhash64(F.lit(seed + 1), "doc_id", "copy", "from_word", "text_hash"))
+    cut = (F.lit(0).cast("long"), F.col("size")) if whole_documents else (low - base, high - base)
+    some = F.col("block").isNotNull()
+    out = rows.select(*[c for c in mine if c not in ("src", "quota", "start")], shard.alias("shard"), F.col("x.copy").alias("copy"), F.when(some, cut[0]).alias("from_word"), F.when(some, cut[1]).alias("to_word"))
+    return out.withColumn("place", F.xxhash64(F.lit(seed + 1), "doc_id", "copy", "from_word", "text_hash", "twin"))
 
 
-def shuffled(pieces: DataFrame, shards: int = 64) -> DataFrame:
-    """The taken pieces, a shard to a partition, in their shuffled order; sorts spill, so a shard need not fit memory."""
-    return pieces.where("shard is not null").repartition(shards, "shard").sortWithinPartitions("shard", "place")
+def _first_above(ends: str, value: Column, n: int) -> Column:
+    """Index of the first of n rising ends that is greater than value; n is a power of two."""
+    half = n // 2
+    steps = []
+    while half:
+        steps.append(half)
+        half //= 2
+    if not steps:
+        return F.lit(0)
+    return F.aggregate(F.array(*map(F.lit, steps)), F.lit(0), lambda at, s: F.when(F.get(ends, at + s - 1) <= value, at + s).otherwise(at))
 
 
-def taken_words(pieces: DataFrame) -> DataFrame:
-    """One row per document: how many of its words the mix takes, repeats counted."""
-    keys = ["doc_id", "source", "text_hash", "size", "source_size", "target"]
-    return pieces.groupBy(*keys).agg(F.sum(F.coalesce(F.col("to_word") - F.col("from_word"), F.lit(0))).cast("long").alias("taken"))
+def shuffled(pieces: DataFrame) -> DataFrame:
+    """The taken rows, whole shards to a partition, in their shuffled order; sorts spill, so a shard need not fit memory."""
+    return pieces.where("shard is not null").repartition("shard").sortWithinPartitions("shard", "place")
 
 
-
-
-def repeated(docs: DataFrame, pieces: DataFrame, doc_id: str = "doc_id", text: str = "text", source: str = "source", seed: int = 0) -> DataFrame:
-    """The documents, each as often as a whole-document mix takes it.
-
-    A source's documents are taken in the order of its line, so each copy of the line is taken up to one last document:
-    at most three of these per source say for every row how often it comes, and no text is shuffled for it. Equal rows
-    stand side by side in the line and are told apart by nothing; they come equally often.
-    """
-    order = F.struct("h", "doc_id", "text_hash")
-    last = pieces.where("shard is not null").groupBy("source", "copy").agg(F.max(order).alias("last"))
-    last = stash(last.groupBy("source").agg(F.collect_list("last").alias("_lasts")).withColumnRenamed("source", "_source"), "mix-lasts")
-    hashed = F.xxhash64(F.coalesce(F.col(text), F.lit("")))
-    me = F.struct(F.xxhash64(F.lit(seed), F.col(doc_id), hashed).alias("h"), F.col(doc_id).alias("doc_id"), hashed.alias("text_hash"))
-    joined = docs.join(last, F.col(source).eqNullSafe(F.col("_source")))
-    times = F.when(F.col(text).rlike(WORD), F.size(F.filter("_lasts", lambda x: me <= x)))
-    return joined.withColumn("_time", F.explode(F.sequence(F.lit(1), F.when(times > 0, times)))).select(*[F.col(f"`{c}`") for c in docs.columns])
+def taken_words(pieces: DataFrame) -> DataFrame:
+    """One row per document: how many of its words the mix takes, repeats counted, and the pieces by shard and place."""
+    piece = F.when(F.col("shard").isNotNull(), F.struct("shard", "place", "copy", "from_word", "to_word"))
+    words = F.sum(F.coalesce(F.col("to_word") - F.col("from_word"), F.lit(0))).cast("long")
+    return pieces.groupBy(*KEY, "size", "source_size", "target").agg(words.alias("taken"), F.sort_array(F.collect_list(piece)).alias("pieces"))
+
+
+def repeated(docs: DataFrame, pieces: DataFrame, doc_id: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
+    """The documents, each as often as a whole-document mix takes it, in the shuffled order of the shards."""
+    names = {n: f"_m_{n}" for n in (*KEY, "shard", "place")}
+    taken = pieces.where("shard is not null").select(*[F.col(n).alias(a) for n, a in names.items()])
+    mine = numbered(docs.withColumn("_m_hash", text_hash(text)), "_m_twin_", doc_id, source, "_m_hash")
+    same = F.col(doc_id).eqNullSafe(F.col("_m_doc_id")) & F.col(source).eqNullSafe(F.col("_m_source")) & (F.col("_m_hash") == F.col("_m_text_hash")) & (F.col("_m_twin_") == F.col("_m_twin"))
+    rows = mine.join(taken, same).repartition("_m_shard").sortWithinPartitions("_m_shard", "_m_place")
+    return rows.select(*[F.col(f"`{c}`") for c in docs.columns])

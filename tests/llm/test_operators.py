@@ -225,7 +225,7 @@ def test_mixing(docs, plain, empty):
 
 
 def test_mixing_shards_are_even_and_disjoint(docs):
-    pieces = mixing.mix(docs, shards=4).where("shard is not null")
+    pieces = mixing.mix(docs, shards=4, least_block=8).where("shard is not null")
     rows = pieces.collect()
     spans = collections.defaultdict(list)
     for r in rows:
@@ -237,7 +237,18 @@ def test_mixing_shards_are_even_and_disjoint(docs):
     for r in rows:
         load[r.shard] += r.to_word - r.from_word
     assert len(load) == 4 and max(load.values()) - min(load.values()) < 0.05 * sum(load.values())
-    assert mixing.shuffled(pieces, 4).count() == len(rows)
+    assert mixing.shuffled(pieces).count() == len(rows)
+
+
+def test_mixing_keeps_repeated_rows_apart(spark):
+    rows = [(1, "a b c d", "x")] * 3 + [(2, "e f g", "y"), (2, "e f g", "y"), (2, "other words", "y"), (3, None, None), (None, "p q", "y")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    for shards in (1, 4):
+        got = mixing.taken_words(mixing.mix(df, shards=shards, least_block=1)).collect()
+        assert len(got) == len(rows) and all(0 <= r.taken <= 2 * r.size and r.taken == sum(p.to_word - p.from_word for p in r.pieces) for r in got)
+        assert sum(r.taken for r in got if r.source == "x") == 24 and {p.shard for r in got for p in r.pieces} == set(range(shards))
+    whole = mixing.mix(df, shards=4, least_block=1, whole_documents=True)
+    assert mixing.repeated(df, whole).count() == whole.where("shard is not null").count()
 
 
 def test_hypergeometric_draws(spark):
