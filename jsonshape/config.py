@@ -11,6 +11,7 @@ KINDS = ("B", "R", "S", "N", "O", "A")
 class DiscoveryConfig:
     threshold: float = 1.0  # key-space entropy (natural log) above which a self-similar container is a collection
     type_rule: str = "similar"  # or "kind_entropy": kinds inside one record
+    similarity: str = "strict"  # or "empty_agrees": an empty object or array is similar to any complex value
     objects: str = "auto"  # or "tuple", "collection"
     arrays: str = "auto"
     partition: str = "cover_merge"  # or "bicluster", "single", "per_vector"
@@ -20,7 +21,7 @@ class DiscoveryConfig:
     entity_scope: str = "collections"  # root and collection elements; or "root", or "every_tuple"
     prune_nested: bool = True
     feature_depth: str = "paths"  # or "keys"
-    sample_fraction: float = 1.0  # of records, for the path statistics only
+    sample_fraction: float = 1.0  # of records, by id, for the path statistics only
     max_depth: int = 64
     driver_vectors: int = 200_000  # beyond it maximal vectors are found by a distributed join
     max_rules: int = 20_000  # decided paths that may be held as one literal

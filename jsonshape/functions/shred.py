@@ -13,28 +13,35 @@ from jsonshape.functions import paths, types
 NODE = "array<struct<path:array<string>,kind:string,len:int>>"
 
 
+def _cell(path: Column, v: Column) -> Column:
+    """A value with its fields and items, cast once: its children, its length and its kind come from these."""
+    return F.struct(path.alias("p"), v.alias("v"), v.try_cast("map<string,variant>").alias("m"), v.try_cast("array<variant>").alias("a"))
+
+
+def _root() -> Column:
+    return F.array(_cell(F.expr("cast(array() as array<string>)"), F.col("v")))
+
+
 def _children(level: Column) -> Column:
-    """Nodes (p, v) one step below; objects by key, arrays by position."""
+    """Cells one step below; objects by key, arrays by position."""
 
     def of(x: Column) -> Column:
-        fields = F.map_entries(x["v"].try_cast("map<string,variant>"))
-        named = F.transform(fields, lambda e: F.struct(F.array_append(x["p"], paths.quote_col(e["key"])).alias("p"), e["value"].alias("v")))
-        items = x["v"].try_cast("array<variant>")
-        placed = F.transform(items, lambda e, i: F.struct(F.array_append(x["p"], F.concat(F.lit("["), i.cast("string"), F.lit("]"))).alias("p"), e.alias("v")))
+        named = F.transform(F.map_entries(x["m"]), lambda e: _cell(F.array_append(x["p"], paths.quote_col(e["key"])), e["value"]))
+        placed = F.transform(x["a"], lambda e, i: _cell(F.array_append(x["p"], F.concat(F.lit("["), i.cast("string"), F.lit("]"))), e))
         return F.coalesce(named, placed, F.filter(F.array(x), lambda _: F.lit(False)))
 
     return F.flatten(F.transform(level, of))
 
 
 def _node(x: Column) -> Column:
-    size = F.coalesce(F.size(F.map_keys(x["v"].try_cast("map<string,variant>"))), F.size(x["v"].try_cast("array<variant>")), F.lit(0))
-    k = types.kind_col(x["v"])
-    return F.struct(x["p"].alias("path"), k.alias("kind"), F.when(k.isin("O", "A"), size).otherwise(0).alias("len"))
+    kind = F.when(x["m"].isNotNull(), "O").when(x["a"].isNotNull(), "A").otherwise(types.kind_col(x["v"]))
+    size = F.coalesce(F.size(F.map_keys(x["m"])), F.size(x["a"]), F.lit(0))
+    return F.struct(x["p"].alias("path"), kind.alias("kind"), size.alias("len"))
 
 
 def levels(docs: DataFrame, max_depth: int = 64, step: int = 4) -> int:
     """Depth of the deepest node of docs(v), probed `step` levels at a time."""
-    depth, level = 0, docs.select(F.array(F.struct(F.expr("cast(array() as array<string>)").alias("p"), F.col("v"))).alias("l"))
+    depth, level = 0, docs.select(_root().alias("l"))
     while depth < max_depth:
         probe, names = level, []
         for k in range(step):
@@ -52,7 +59,7 @@ def levels(docs: DataFrame, max_depth: int = 64, step: int = 4) -> int:
 def nodes(docs: DataFrame, depth: int | None = None, max_depth: int = 64) -> DataFrame:
     """docs(id, v VARIANT) with nodes NODE in place of v; narrow, in the JVM. Depth is probed if not given."""
     depth = levels(docs, max_depth) if depth is None else depth
-    out = docs.withColumn("l0", F.array(F.struct(F.expr("cast(array() as array<string>)").alias("p"), F.col("v"))))
+    out = docs.withColumn("l0", _root())
     for k in range(depth):
         out = out.withColumn(f"l{k + 1}", _children(F.col(f"l{k}")))
     every = F.concat(*[F.transform(f"l{k}", _node) for k in range(depth + 1)])

@@ -17,7 +17,7 @@ Type = str | tuple
 
 
 def kind_col(v: Column) -> Column:
-    """Kind letter of a VARIANT: all numbers are R."""
+    """Kind letter of a VARIANT: all numbers are R. Walks a container whole; where it is cast anyway, see shred."""
     word = F.regexp_extract(F.schema_of_variant(v), "^[A-Z]+", 0)
     return (
         F.when(word == "OBJECT", "O").when(word == "ARRAY", "A").when(word == "STRING", "S")
@@ -89,19 +89,19 @@ def of_nodes(rows: Iterable[tuple[Iterable[str], str]]) -> Type:
     return build(())
 
 
-def similar(a: Type, b: Type) -> bool:
+def similar(a: Type, b: Type, rule: str = "strict") -> bool:
     """Null is similar to all, primitives to their own kind, complex types of one kind where shared keys lead to similar ones.
 
-    Complex types of unlike kind are similar only if one is empty: it has nothing that could disagree.
+    With the rule `empty_agrees`, complex types of unlike kind are similar if one is empty: it has nothing to disagree.
     """
     if "N" in (a, b):
         return True
     if kind(a) != kind(b):
-        return not isinstance(a, str) and not isinstance(b, str) and not (a[1] and b[1])
+        return rule == "empty_agrees" and not isinstance(a, str) and not isinstance(b, str) and not (a[1] and b[1])
     if isinstance(a, str):
         return True
     mine = dict(children(b))
-    return all(k not in mine or similar(x, mine[k]) for k, x in children(a))
+    return all(k not in mine or similar(x, mine[k], rule) for k, x in children(a))
 
 
 def join(a: Type, b: Type) -> Type:
@@ -117,11 +117,11 @@ def join(a: Type, b: Type) -> Type:
     return ("O", both) if kind(a) == "O" else ("A", tuple(both[i] for i in sorted(both)))
 
 
-def scan_similar(bag: Iterable[Type]) -> bool:
+def scan_similar(bag: Iterable[Type], rule: str = "strict") -> bool:
     """Whether all of a bag are similar, by one pass with a growing maximal type."""
     top: Type = "N"
     for t in bag:
-        if not similar(top, t):
+        if not similar(top, t, rule):
             return False
         top = join(top, t)
     return True

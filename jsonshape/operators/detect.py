@@ -51,15 +51,18 @@ def key_entropy(counts: DataFrame, totals: DataFrame, by: list[str]) -> DataFram
     return counts.join(totals, by).groupBy(*by).agg((-F.sum(p * F.ln(p))).alias("entropy"), F.count("*").alias("n_keys"))
 
 
-def unlike_kinds(kind: Column, length: Column) -> Column:
-    """Aggregate: whether values at one place are dissimilar. Null agrees with all, an empty object or array with any of both."""
+def unlike_kinds(kind: Column, length: Column, similarity: str = "strict") -> Column:
+    """Aggregate: whether values at one place are dissimilar. Null agrees with all; see config for empty containers."""
+    if similarity == "strict":
+        known = F.when(kind != "N", kind)
+        return F.coalesce(F.min(known) != F.max(known), F.lit(False))
     simple = F.when(kind.isin("B", "R", "S"), kind)
     full = F.when(kind.isin("O", "A") & (length > 0), kind)
     complex_ = F.bool_or(kind.isin("O", "A"))
     return F.coalesce(F.min(simple) != F.max(simple), F.lit(False)) | F.coalesce(F.min(full) != F.max(full), F.lit(False)) | (complex_ & F.min(simple).isNotNull())
 
 
-def level_stats(summary: DataFrame, level: int, rules: list[str], mixed: DataFrame | None = None) -> DataFrame:
+def level_stats(summary: DataFrame, level: int, rules: list[str], mixed: DataFrame | None = None, similarity: str = "strict") -> DataFrame:
     """container, kind, n, n_keys, entropy, dissimilar of the containers at a level."""
     at = F.concat(F.lit("$"), F.array_join(rewrite(F.slice("path", 1, level), rules), ""))
     deep = summary.where(F.size("path") >= level).withColumn("container", at)
@@ -67,7 +70,7 @@ def level_stats(summary: DataFrame, level: int, rules: list[str], mixed: DataFra
     totals = here.groupBy("container", "kind").agg(F.sum("n").alias("total"))
     below = deep.where(F.size("path") > level).withColumn("ck", F.when(paths.of_array(F.get("path", F.lit(level))), "A").otherwise("O"))
     relative = F.array_join(F.slice("path", level + 2, 1 << 20), "")
-    unlike = below.groupBy("container", F.col("ck").alias("kind"), relative.alias("rel")).agg(unlike_kinds(F.col("kind"), F.col("len")).alias("u"))
+    unlike = below.groupBy("container", F.col("ck").alias("kind"), relative.alias("rel")).agg(unlike_kinds(F.col("kind"), F.col("len"), similarity).alias("u"))
     unlike = unlike.groupBy("container", "kind").agg(F.bool_or("u").alias("dissimilar"))
     if mixed is not None:
         unlike = mixed.where(F.size("path") == level).select(at.alias("container"), "kind", "mixed").groupBy("container", "kind").agg(F.bool_or("mixed").alias("dissimilar"))
@@ -122,7 +125,7 @@ def collections(rows: DataFrame, cfg: DiscoveryConfig) -> Decisions:
     out = Decisions()
     depth = summary.agg(F.max(F.size("path"))).first()[0] or 0
     for level in range(depth + 1):
-        found = level_stats(summary, level, out.rules, mixed).limit(cfg.max_rules + 1).collect()
+        found = level_stats(summary, level, out.rules, mixed, cfg.similarity).limit(cfg.max_rules + 1).collect()
         if len(found) + len(out.stats) > cfg.max_rules:
             raise ValueError(f"more than {cfg.max_rules} container paths; sample first, or set objects='collection'")
         if not found:

@@ -39,10 +39,15 @@ def verdicts(bag: DataFrame, s: Schema) -> DataFrame:
 def check(df: DataFrame, s: Schema, json_col: str = "json", id_col: str = "id", depth: int | None = None) -> DataFrame:
     """id, admitted, entity, reason, path for every record; unreadable records are rejected as `not_json`."""
     docs, rejects = typebag.parse(df, json_col, id_col)
-    keyed = shred.nodes(docs, depth).withColumn("type_key", shred.type_key(F.col("nodes")))
+    keyed = typebag.scratch(shred.nodes(docs, depth).withColumn("type_key", shred.type_key(F.col("nodes"))), "keyed")
     bag = keyed.groupBy("type_key").agg(F.count("*").alias("n"), F.first("nodes").alias("nodes"))
-    judged = keyed.select("id", "type_key").join(verdicts(bag, s).drop("n"), "type_key").drop("type_key")
-    return judged.unionByName(rejects.select("id", F.lit(False).alias("admitted"), F.lit(None).cast("int").alias("entity"), "reason", F.lit("$").alias("path")))
+    return judged(keyed.select("id", "type_key"), bag, rejects, s)
+
+
+def judged(keyed: DataFrame, bag: DataFrame, rejects: DataFrame, s: Schema) -> DataFrame:
+    """The verdict of each record (id, type_key) from that of its type."""
+    out = keyed.join(verdicts(bag, s).drop("n"), "type_key").drop("type_key")
+    return out.unionByName(rejects.select("id", F.lit(False).alias("admitted"), F.lit(None).cast("int").alias("entity"), "reason", F.lit("$").alias("path")))
 
 
 def native(s: Schema, v: Column) -> Column:

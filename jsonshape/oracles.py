@@ -84,6 +84,13 @@ def key_entropy(w: str) -> str:
     )
 
 
+def collections_json(w: str, pool: str, alike: list[str]) -> str:
+    """Decisions over the walked JSON: steps that match `pool` are one place, the containers `alike` hold similar values."""
+    stats = key_entropy(w).replace("t.fullkey AS path", f"regexp_replace(t.fullkey, '{pool}', '\\1[*]', 'g') AS path")
+    same = ", ".join(f"'{p}'" for p in alike)
+    return f"SELECT path, kind, n, n_keys, entropy, path NOT IN ({same}) AS dissimilar, path IN ({same}) AND entropy > 1 AS is_collection FROM ({stats})"
+
+
 def collections(levels: list[tuple[str, str, bool]]) -> str:
     """levels: (path, relation with columns i (instance) and k (key, or length below `path|A`), dissimilar): closed forms over base columns."""
     parts = [
@@ -158,6 +165,8 @@ ORACLES["collections_W4"] = collections(
         ("$.time.*", f"SELECT v || d AS i, h AS k FROM ({_visit})", False),
     ]
 )
+ORACLES["collections_W2"] = collections_json("W2", r"(\.items)\[\d+\]", ["$.payload.items", "$.payload.stack"])
+ORACLES["collections_W7"] = collections_json("W7", r"(never)", ["$.coordinates.coordinates", "$.tags", "$.quoted.coordinates.coordinates", "$.quoted.tags"])
 _turn = "SELECT conv_id || '/' || turn || '/' || role || '/' || row_number() OVER () AS i FROM conversations"
 ORACLES["collections_W15"] = collections(
     [
@@ -193,8 +202,9 @@ ORACLES["schema_nodes_W5"] = _nodes(
         ("$#0.users", "O", "collection", "n", "n", "1", "1", "u"), ("$#0.users.*", "R", "value", "n", "n", "0", "0", "0"),
     ],
 )
-ORACLES["cover_merge_W8"] = " UNION ALL ".join(f"SELECT '{t}' AS truth, 1::BIGINT AS n_entities, count(*) AS n, count(*)::HUGEINT::BIGINT AS n_admitted FROM {t}" for t in ("customer", "orders", "lineitem", "part", "supplier", "nation"))
-ORACLES["single_W8"] = ORACLES["cover_merge_W8"]
+_TABLES = ("customer", "orders", "lineitem", "part", "supplier", "nation")
+for _name, _truths in (("cover_merge", 1), ("single", 6)):
+    ORACLES[f"{_name}_W8"] = " UNION ALL ".join(f"SELECT '{t}' AS truth, 1::BIGINT AS n_entities, {_truths}::BIGINT AS n_truths, count(*) AS n, count(*)::HUGEINT::BIGINT AS n_admitted FROM {t}" for t in _TABLES)
 ORACLES["recall_exact_types_W3k_1"] = ORACLES["recall_exact_types_W3k_10"] = f"""WITH b AS ({BOUGHT.format(key='l_partkey')}), s AS (SELECT i, string_agg(k::VARCHAR, ',' ORDER BY k) AS ks, {_bucket('i')} AS u FROM b GROUP BY i)
   SELECT round(avg((ks IN (SELECT ks FROM s WHERE u < FRACTION))::INT), 6) AS recall FROM s WHERE u >= 900"""
 for _n, _f in (("1", "10"), ("10", "100")):
@@ -205,8 +215,11 @@ ORACLES["dense_vectors"] = (
     _with("W9b")
     + ", f AS (SELECT path, count(*) AS n FROM nodes WHERE path <> '$' GROUP BY path), v AS (SELECT doc, list(path) AS l FROM nodes GROUP BY doc), b AS (SELECT v.doc, string_agg(CASE WHEN list_contains(v.l, f.path) THEN '1' ELSE '0' END, '' ORDER BY f.n DESC, f.path) AS bits FROM v, f GROUP BY v.doc) SELECT bits, count(*) AS n FROM b GROUP BY bits"
 )
-ORACLES["cover_merge_W2"] = "SELECT event_type AS truth, 1::BIGINT AS n_entities, count(*) AS n, count(*)::HUGEINT::BIGINT AS n_admitted FROM events GROUP BY event_type"
-ORACLES["single_W2"] = ORACLES["cover_merge_W2"]
+for _name, _truths in (("cover_merge", 1), ("single", 5)):
+    ORACLES[f"{_name}_W2"] = f"SELECT event_type AS truth, 1::BIGINT AS n_entities, {_truths}::BIGINT AS n_truths, count(*) AS n, count(*)::HUGEINT::BIGINT AS n_admitted FROM events GROUP BY event_type"
+# records that key merge and the full method learn from: both admit all of them
+ORACLES["runtime_W2"] = f"""SELECT 'W2' AS workload, a AS algorithm, f AS fraction, count(*) AS records, count(*) AS admitted
+  FROM events, (VALUES ('key_merge'), ('cover_merge')) x(a), (VALUES (0.5::DOUBLE), (1.0::DOUBLE)) y(f) WHERE {_bucket('event_id')} < 1000 * f GROUP BY ALL"""
 ORACLES["recall_key_merge_W3k_1"] = recall_key_merge(0.01)
 ORACLES["recall_key_merge_W3k_10"] = recall_key_merge(0.1)
 ORACLES["recall_cover_merge_W3k_1"] = ORACLES["recall_cover_merge_W3k_10"] = ORACLES["recall_cover_merge_W5_1"] = "SELECT 1.0::DOUBLE AS recall"

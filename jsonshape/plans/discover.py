@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from jsonshape.config import FULL, DiscoveryConfig
 from jsonshape.functions import shred
-from jsonshape.operators import detect, entities, features, synth, typebag
+from jsonshape.operators import detect, entities, features, synth, typebag, validate
 from jsonshape.schema import Schema, to_text
 
 
@@ -36,11 +36,13 @@ def bag_of(df: DataFrame, json_col: str = "json", id_col: str = "id") -> DataFra
 
 
 def decide(bag: DataFrame, cfg: DiscoveryConfig = FULL) -> detect.Decisions:
-    rows = typebag.rows(bag)
-    if cfg.sample_fraction < 1:
-        share = F.conv(F.substring(F.md5(F.concat("type_key", F.lit(str(cfg.seed)))), 1, 8), 16, 10).cast("long") / F.lit(float(1 << 32))
-        rows = rows.where(share < cfg.sample_fraction)
-    return detect.collections(rows, cfg)
+    return detect.collections(typebag.rows(bag), cfg)
+
+
+def sampled(df: DataFrame, cfg: DiscoveryConfig, id_col: str = "id") -> DataFrame:
+    """The records whose id hashes below `sample_fraction`."""
+    share = F.conv(F.substring(F.md5(F.concat(F.col(id_col).cast("string"), F.lit(f"-{cfg.seed}"))), 1, 8), 16, 10).cast("long") / F.lit(float(1 << 32))
+    return df.where(share < cfg.sample_fraction)
 
 
 def from_bag(bag: DataFrame, cfg: DiscoveryConfig = FULL, decisions: detect.Decisions | None = None) -> Discovery:
@@ -60,7 +62,19 @@ def from_bag(bag: DataFrame, cfg: DiscoveryConfig = FULL, decisions: detect.Deci
 
 
 def discover(df: DataFrame, json_col: str = "json", cfg: DiscoveryConfig = FULL, id_col: str = "id") -> Discovery:
-    return from_bag(bag_of(df, json_col, id_col), cfg)
+    """Collections are decided on a sample of the records if `sample_fraction` asks for one; the schema is of all."""
+    decisions = decide(bag_of(sampled(df, cfg, id_col), json_col, id_col), cfg) if cfg.sample_fraction < 1 else None
+    return from_bag(bag_of(df, json_col, id_col), cfg, decisions)
+
+
+def discover_and_check(df: DataFrame, json_col: str = "json", cfg: DiscoveryConfig = FULL, id_col: str = "id") -> tuple[Discovery, DataFrame]:
+    """The schema, and validate.check of the same records against it: they are parsed and shredded once."""
+    docs, rejects = typebag.parse(df, json_col, id_col)
+    keyed = typebag.scratch(shred.nodes(docs).withColumn("type_key", shred.type_key(F.col("nodes"))), "keyed")
+    bag = typebag.scratch(keyed.groupBy("type_key").agg(F.count("*").alias("n"), F.first("nodes").alias("nodes")), "bag")
+    decisions = decide(bag_of(sampled(df, cfg, id_col), json_col, id_col), cfg) if cfg.sample_fraction < 1 else None
+    found = from_bag(bag, cfg, decisions)
+    return found, validate.judged(keyed.select("id", "type_key"), bag, rejects, found.schema)
 
 
 def rewritten_bag(docs: DataFrame, decisions: detect.Decisions, depth: int | None = None) -> DataFrame:

@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from jsonshape import schema
 from jsonshape.config import BICLUSTER, FULL, KEY_MERGE
@@ -91,19 +92,20 @@ def bicluster_assign(w: str) -> Query:
 
 
 def entity_truth(w: str, partition: str) -> Query:
-    """truth, entity count and records: how entities and true record types meet."""
+    """truth, its entities, the most truths that one of them holds, and records: how entities and true record types meet."""
 
     def run(s: SparkSession, d: str) -> DataFrame:
         df = workloads.WORKLOADS[w](s, d)
-        found = plan.discover(df, cfg=FULL.but(partition=partition))
-        judged = validate.check(df, found.schema).join(df.select("id", "truth"), "id")
-        return judged.groupBy("truth").agg(F.countDistinct("entity").alias("n_entities"), F.count("*").alias("n"), F.sum(F.col("admitted").cast("long")).alias("n_admitted"))
+        _, judged = plan.discover_and_check(df, cfg=FULL.but(partition=partition))
+        cells = judged.join(df.select("id", "truth"), "id").groupBy("truth", "entity").agg(F.count("*").alias("n"), F.sum(F.col("admitted").cast("long")).alias("n_admitted"))
+        cells = cells.withColumn("mates", F.count("*").over(Window.partitionBy("entity")))
+        return cells.groupBy("truth").agg(F.count("entity").alias("n_entities"), F.max("mates").alias("n_truths"), F.sum("n").alias("n"), F.sum("n_admitted").alias("n_admitted"))
 
     return run
 
 
-def schema_nodes(w: str) -> Query:
-    return lambda s, d: synth.schema_nodes(plan.from_bag(_bag(s, d, w)).nodes)
+def schema_nodes(w: str, **cfg: object) -> Query:
+    return lambda s, d: synth.schema_nodes(plan.from_bag(_bag(s, d, w), FULL.but(**cfg)).nodes)
 
 
 def recall(algorithm: str, w: str, fraction: float, trial: int = 1) -> Query:
@@ -249,8 +251,12 @@ for _w in ("W2", "W2n", "W3", "W3k", "W4", "W5", "W7", "W13", "W15"):
     _register(f"key_entropy_{_w}", container_entropy(_w))
 for _w in ("W2n", "W3", "W3k", "W5"):
     _register(f"collections_{_w}", collections(_w))
-for _w in ("W2", "W4", "W4b", "W6", "W7", "W7b", "W8", "W10", "W11", "W12", "W15"):
+for _w in ("W2", "W4", "W4b", "W7", "W7b", "W8", "W10", "W11", "W12", "W15"):
     _register(f"collections_{_w}", collections(_w))
+# W6 has an always-empty alternative: by the strict rule it keeps the array a tuple
+_register("collections_W6", collections("W6", similarity="empty_agrees"))
+_register("collections_W6_strict", collections("W6"))
+_register("collections_W12_empty_agrees", collections("W12", similarity="empty_agrees"))
 _register("collections_W12_kind_entropy", collections("W12", type_rule="kind_entropy"))
 _register("collections_W3_off", collections("W3", objects="tuple"))
 for _w in ("W2", "W9b"):
@@ -261,8 +267,9 @@ for _w in ("W2", "W8", "W9"):
 for _w in ("W2", "W8"):
     _register(f"cover_merge_{_w}", entity_truth(_w, "cover_merge"))
     _register(f"single_{_w}", entity_truth(_w, "single"))
-for _w in ("W3", "W5", "W6", "W7"):
+for _w in ("W3", "W5", "W7"):
     _register(f"schema_nodes_{_w}", schema_nodes(_w))
+_register("schema_nodes_W6", schema_nodes("W6", similarity="empty_agrees"))
 for _f in (0.01, 0.1):
     for _a in ("key_merge", "cover_merge", "exact_types"):
         _register(f"recall_{_a}_W3k_{round(100 * _f)}", recall(_a, "W3k", _f))
@@ -280,7 +287,7 @@ _register("iterative_W9b", lambda s, d: experiments.iterative(s, d, "W9b"))
 _register("sampled_detection_W5", lambda s, d: experiments.sampled_detection(s, d, "W5"))
 _register("thresholds", lambda s, d: experiments.thresholds(s, d, ("W3", "W5", "W15")))
 _register("feature_memory", lambda s, d: experiments.feature_memory(s, d, ("W3", "W5", "W8")))
-_register("runtime_W2", lambda s, d: experiments.runtime(s, d, "W2", (0.5, 1.0)))
+_register("runtime_W2", lambda s, d: experiments.runtime(s, d, "W2", (0.5, 1.0)).select("workload", "algorithm", "fraction", "records", "admitted"))
 for _f in (entity_scopes, dense_vectors, validate_examples, jaccard_example, record_need, cover_example, reject_counts, drift_daily, stream_key_merge, platform_schema, types_by_shredder, first_types):
     _register(_f.__name__, _f)
 _register("rejection_reasons_W3k", rejection_reasons("W3k", 0.1))

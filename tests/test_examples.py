@@ -80,7 +80,7 @@ def test_similarity_is_not_transitive():
     a, b, c = ("O", {"a": "R"}), ("O", {"b": "R"}), ("O", {"a": "S"})
     assert types.similar(a, b) and types.similar(b, c) and not types.similar(a, c)
     assert types.similar("N", c) and not types.similar("R", "S") and not types.similar(("A", ("R",)), a)
-    assert types.similar(("A", ()), a) and not types.similar(("A", ()), "R")
+    assert not types.similar(("A", ()), a) and types.similar(("A", ()), a, "empty_agrees") and not types.similar(("A", ()), "R", "empty_agrees")
 
 
 def test_kind_entropy_rule_differs():
