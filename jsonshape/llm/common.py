@@ -57,7 +57,8 @@ def stash(df: DataFrame, name: str) -> DataFrame:
 
 @contextlib.contextmanager
 def temporary(spark: SparkSession) -> Iterator[None]:
-    """Tables stashed inside are removed at its end: for results that are written by then."""
+    """Tables stashed inside are removed at its end, for results that are written by then, and so are shuffles and
+    broadcasts that nothing refers to any more: Spark drops those when the driver collects its garbage."""
     mark = len(_STASHED)
     try:
         yield
@@ -65,6 +66,8 @@ def temporary(spark: SparkSession) -> Iterator[None]:
         for path in _STASHED[mark:]:
             drop_path(spark, path)
         del _STASHED[mark:]
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
 
 
 def drop_path(spark: SparkSession, path: str) -> None:

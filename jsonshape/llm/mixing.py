@@ -187,10 +187,23 @@ def taken_words(pieces: DataFrame) -> DataFrame:
 
 
 def repeated(docs: DataFrame, pieces: DataFrame, doc_id: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
-    """The documents, each as often as a whole-document mix takes it, in the shuffled order of the shards."""
+    """The documents, each as often as a whole-document mix takes it, in the shuffled order of the shards.
+
+    Texts move twice: to their pieces, and to their shards. Only equal rows, by their keys, are numbered as well.
+    """
     names = {n: f"_m_{n}" for n in (*KEY, "shard", "place")}
-    taken = pieces.where("shard is not null").select(*[F.col(n).alias(a) for n, a in names.items()])
-    mine = numbered(docs.withColumn("_m_hash", text_hash(text)), "_m_twin_", doc_id, source, "_m_hash")
-    same = F.col(doc_id).eqNullSafe(F.col("_m_doc_id")) & F.col(source).eqNullSafe(F.col("_m_source")) & (F.col("_m_hash") == F.col("_m_text_hash")) & (F.col("_m_twin_") == F.col("_m_twin"))
-    rows = mine.join(taken, same).repartition("_m_shard").sortWithinPartitions("_m_shard", "_m_place")
-    return rows.select(*[F.col(f"`{c}`") for c in docs.columns])
+    pieces = pieces.select(*[F.col(n).alias(a) for n, a in names.items()])
+    taken = pieces.where("_m_shard is not null")
+    same = F.col(doc_id).eqNullSafe(F.col("_m_doc_id")) & F.col(source).eqNullSafe(F.col("_m_source")) & (F.col("_m_hash") == F.col("_m_text_hash"))
+    mine = docs.withColumn("_m_hash", text_hash(text))
+    equal = stash(pieces.where("_m_twin > 1").select("_m_doc_id", "_m_source", "_m_text_hash").distinct(), "mix-equal")
+    columns = [*[F.col(f"`{c}`") for c in docs.columns], F.col("_m_shard"), F.col("_m_place")]
+    rows = mine.join(taken, same)
+    if not equal.isEmpty():
+        keys = [F.col(f"_m_{n}").eqNullSafe(F.col(f"_e_{n}")) for n in KEY[:3]]
+        marks = equal.toDF("_e_doc_id", "_e_source", "_e_text_hash")
+        rows = mine.join(taken.join(marks, keys, "left_anti"), same)
+        twins = numbered(mine.join(equal, same, "left_semi"), "_m_twin_", doc_id, source, "_m_hash")
+        rows = rows.select(*columns).union(twins.join(taken, same & (F.col("_m_twin_") == F.col("_m_twin"))).select(*columns))
+    rows = rows.select(*columns).repartition("_m_shard").sortWithinPartitions("_m_shard", "_m_place")
+    return rows.select(*columns[:-2])
