@@ -1,6 +1,6 @@
 """Quality rules: word statistics, repeated windows and cross-document line frequency. DataFrame functions only.
 
-Lines are normalised (ASCII lower case, outer white space off, inner runs of it one space) and hashed to 64 bits. A
+Lines are normalised (lower case of all of Unicode, outer white space off, inner runs of it one space) and hashed to 64 bits. A
 host's line is boilerplate when it stands on more than `line_share` of the host's distinct texts and on more than
 `min_texts` of them; exact copies count once, so a document is never lost for having been copied. Since a host's texts
 share `line_share` at least, a host has at most (mean lines a text) / line_share such lines, whatever its size: they
