@@ -387,6 +387,22 @@ def test_jaccard_links(docs, plain, empty, k, percent):
     assert jaccard.link(empty, k=k, percent=percent).count() == 0
 
 
+def test_jaccard_keeps_unlike_texts_of_one_id_apart(spark):
+    v, w = [f"v{i}" for i in range(60)], [f"w{i}" for i in range(60)]
+    rows = [(5, " ".join(w)), (5, " ".join(v)), (7, " ".join([*w[:-1], "z"])), (8, " ".join([*v[:-1], "z"])), (9, " ".join(w)), (9, " ".join(w))]
+    got = sorted((r.doc_id, r.component_id) for r in jaccard.link(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got == [(5, 5), (5, 5), (7, 5), (8, 5), (9, 5), (9, 5)]
+
+
+def test_alignment_finds_what_edits_leave():
+    rnd = np.random.default_rng(3)
+    a = rnd.integers(0, 500, 400).astype(np.uint32)
+    b = np.concatenate([rnd.integers(0, 500, 30).astype(np.uint32), a[:100], a[103:250], [7, 7], a[250:]])
+    blocks = chaining.align(a, b)
+    assert all((a[i : i + n] == b[j : j + n]).all() for i, j, n in blocks) and sum(n for *_, n in blocks) >= 397
+    assert all(x[0] + x[2] <= y[0] and x[1] + x[2] <= y[1] for x, y in zip(blocks, blocks[1:], strict=False))
+
+
 def test_components(spark):
     rnd = random.Random(3)
     edges = [(rnd.randint(0, 200), rnd.randint(0, 200)) for _ in range(150)] + [(i, i + 1) for i in range(300, 340)]
