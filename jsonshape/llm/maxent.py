@@ -4,12 +4,13 @@ P(word | history) = P(class | history) * P(word | class). The class softmax has
 history: the word before (n-gram), the word before that (skip) and the two together (n-gram), each a row of class
 weights. The word softmax has the word's own indicator, whose maximum-entropy weights are the log counts.
 
-* Vocabulary: exact counts of all training tokens, a distributed table. The `head` most frequent words (a fixed number)
-  are broadcast; all others are looked up by a join, so nothing that is broadcast grows with the corpus.
+* Vocabulary: exact counts of all training tokens, a distributed table. The most frequent words (`head` at most) are
+  broadcast; all others are looked up by a join, so nothing that is broadcast grows with the corpus.
 * Classes: the `clustered` most frequent words and the suffix buckets of all others are clustered by their neighbours
   (k-means on bounded co-occurrence counts).
-* Training: every partition runs AdaGrad over minibatches of all its training tokens; weights are averaged, each row by
-  the tokens that used it. One round reads the corpus once.
+* Training: weights begin from exact counts of the class after each feature row. Then come `rounds` synchronous gradient
+  steps, each over its own slice of the documents, so that together they read every training token once. Sums over
+  tokens do not depend on partitions, nor do slices (by a document's tokens), nor, but for rounding, do scores.
 * Unknown words: in each class of rare words an unknown word has the share of that class's words seen once.
 
 Learning rows are those whose crc32(doc_id) modulo `folds` is not `held`. Defined results: a null text is an empty one
@@ -50,8 +51,10 @@ class Config:
     neighbours: int = 64
     rows: int = 1 << 12  # hashed rows of the one-word features; the pair feature has twice as many
     batch: int = 1 << 14
+    start: float = 0.4  # share of a row's log odds to begin from
     rate: float = 0.5
-    rounds: int = 1
+    rounds: int = 3
+    damping: float = 8.0  # events added to those behind a weight
     longest: int = 128  # bytes of a head word
 
     @property
@@ -180,17 +183,31 @@ def log10_of(bias: np.ndarray, weights: np.ndarray, f: tuple[np.ndarray, ...], y
     return (own - np.log(z.sum(axis=1, dtype=np.float64))) / np.log(10)
 
 
-def descend(bias: np.ndarray, weights: np.ndarray, squares: np.ndarray, f: tuple[np.ndarray, ...], y: np.ndarray, rate: float) -> None:
-    """One AdaGrad step on a minibatch, in place: the gradient of a row is expected less observed classes."""
-    g = softmax(bias, weights, f)
-    g[np.arange(len(y)), y] -= 1
+def add_slopes(total: np.ndarray, f: tuple[np.ndarray, ...], g: np.ndarray) -> None:
+    """Add each token's class slopes g to the rows of its features, in place."""
     for rows in f:
-        order = np.argsort(rows.astype(np.uint16) if len(weights) <= 1 << 16 else rows, kind="stable")  # 16 bits: a radix sort
+        order = np.argsort(rows.astype(np.uint16) if len(total) <= 1 << 16 else rows, kind="stable")  # 16 bits: a radix sort
         sorted_rows = rows[order]
         first = np.flatnonzero(np.concatenate([[True], sorted_rows[1:] != sorted_rows[:-1]]))
-        sums, at = np.add.reduceat(g[order], first, axis=0), sorted_rows[first]
-        squares[at] += (sums * sums).mean(axis=1)
-        weights[at] -= (rate / np.sqrt(squares[at] + 1.0))[:, None] * sums
+        total[sorted_rows[first]] += np.add.reduceat(g[order], first, axis=0)
+
+
+def first_weights(observed: np.ndarray, bias: np.ndarray, cfg: Config) -> np.ndarray:
+    """A part of each row's smoothed log odds over the bias: the gradient rounds begun from here need few steps."""
+    prior = np.exp(bias.astype(np.float64))
+    prior /= prior.sum()
+    share = (observed + cfg.damping * prior) / (observed.sum(axis=1, keepdims=True) + cfg.damping)
+    return (cfg.start * (np.log(share) - np.log(prior))).astype(np.float32)
+
+
+def step(weights: np.ndarray, slopes: np.ndarray, observed: np.ndarray, used: np.ndarray, cfg: Config) -> np.ndarray:
+    """One gradient step, each weight's slope divided by the events behind it: the larger of expected and observed ones.
+
+    `slopes` are expected less observed events of one slice, in which the rows were used `used` times; what the slice
+    observed is taken in proportion to all observations.
+    """
+    seen = observed * (used / np.maximum(1.0, observed.sum(axis=1)))[:, None]
+    return (weights - cfg.rate * slopes / (np.maximum(seen, seen + slopes) + cfg.damping)).astype(np.float32)
 
 
 def cluster(profiles: np.ndarray, weight: np.ndarray, k: int, rounds: int = 12) -> np.ndarray:
@@ -205,20 +222,52 @@ def cluster(profiles: np.ndarray, weight: np.ndarray, k: int, rounds: int = 12)
     return near
 
 
-def score(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", cfg: Config | None = None) -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score: one row per document."""
-    cfg = cfg or Config()
-    spark = docs.sparkSession
-    docs = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"), held_out(F.col(doc_id), cfg).alias("held_out"))
+@dataclass
+class Model:
+    """What scoring needs, of fixed size but for `counts` and `data`, which are written tables."""
+
+    cfg: Config
+    counts: DataFrame  # word, c: all training words
+    data: DataFrame  # all documents, encoded
+    total: int
+    vocabulary: int
+    item: np.ndarray  # of a code: rank of a clustered word, else suffix bucket
+    class_of_code: np.ndarray
+    in_class: np.ndarray  # log10 P(word | class) of head words
+    base: np.ndarray  # log10(c + 1) of head words
+    bias: np.ndarray
+    weights: np.ndarray
+    tail_seen: np.ndarray  # by suffix bucket: what log10 c lacks of log10 P(word | class)
+    tail_unseen: np.ndarray
+
+
+def frequent(counts: DataFrame, cfg: Config) -> tuple[list[bytes], np.ndarray]:
+    """The `head` most frequent words, or somewhat fewer, since no count is cut in two: bytes and counts, by rank.
+
+    A histogram of the counts, of bounded size, gives the least count that is taken; no task sorts or gathers more words.
+    """
+    c = F.col("c")
+    fine = F.when(c < 1024, c).otherwise(F.floor(F.log2(c) * 32) + 704)  # 1024 falls into bin 1024
+    short = counts.where(F.length("word") <= cfg.longest)
+    taken, least = 0, None
+    for r in sorted(short.groupBy(fine.cast("int").alias("bin")).agg(F.count("*").alias("n"), F.min("c").alias("c")).collect(), reverse=True):
+        if taken + r.n > cfg.head:
+            break
+        taken, least = taken + r.n, r.c
+    top = short.where(c >= least if least is not None else F.lit(False)).toArrow()
+    pairs = sorted(zip(top.column("c").to_pylist(), top.column("word").to_pylist(), strict=True), key=lambda x: (-x[0], x[1]))
+    return [bytes(w) for _, w in pairs], np.array([n for n, _ in pairs], np.int64)
+
+
+def fit(docs: DataFrame, cfg: Config) -> Model:
+    """A model of the rows of docs(doc_id, text, held_out) that are not held out."""
     counts = stash(word_counts(docs.where("not held_out")), "counts")
-    bucket = F.crc32(F.expr("substring(word, greatest(1, length(word) - 2))")) % cfg.suffixes
     by_bucket = np.zeros((cfg.suffixes, 2))
     total = vocabulary = 0
-    for r in counts.groupBy(bucket.alias("b")).agg(F.sum("c").alias("c"), F.count_if(F.col("c") == 1).alias("once"), F.count("*").alias("v")).collect():  # `suffixes` rows
+    for r in counts.groupBy(suffix_bucket(cfg).alias("b")).agg(F.sum("c").alias("c"), F.count_if(F.col("c") == 1).alias("once"), F.count("*").alias("v")).collect():  # `suffixes` rows
         by_bucket[r.b] = r.c, r.once
         total, vocabulary = total + r.c, vocabulary + r.v
-    top = counts.where(F.length("word") <= cfg.longest).orderBy(F.desc("c"), "word").limit(cfg.head).toArrow()
-    words, c_head = [bytes(w) for w in top.column("word").to_pylist()], top.column("c").to_numpy()
+    words, c_head = frequent(counts, cfg)
 
     # codes: ranks of the head, then suffix buckets; items: ranks of the clustered words, then suffix buckets
     head, t = cfg.head, cfg.clustered
@@ -263,33 +312,71 @@ def score(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", cfg: Conf
     unknown[cfg.word_classes :] = np.where(mass[cfg.word_classes :] > 0, np.clip((once + 0.5) / (mass + 1), 1e-9, 0.5)[cfg.word_classes :], 1.0)
     bias = np.log(mass + 1).astype(np.float32)
     bias -= np.float32(np.log((mass + 1).sum()))
-    in_class = np.zeros(head + cfg.suffixes)
+    in_class, base = np.zeros(head + cfg.suffixes), np.zeros(head + cfg.suffixes)
     cls = class_of_code[: len(words)]
     in_class[: len(words)] = np.log10(c_head) + np.log10(1 - unknown[cls]) - np.log10(mass[cls])
-    base = np.zeros(head + cfg.suffixes)
     base[: len(words)] = np.log10(c_head + 1)
+    kinds = class_of_item[t:]
+    tail_seen = np.log10(1 - unknown[kinds] + 1e-300) - np.log10(np.maximum(mass[kinds], 1))
+    weights = trained(learn, item, class_of_code, bias, cfg)
+    return Model(cfg, counts, data, total, vocabulary, item, class_of_code, in_class, base, bias, weights, tail_seen, np.log10(unknown[kinds] + 1e-300))
+
+
+def trained(learn: DataFrame, item: np.ndarray, class_of_code: np.ndarray, bias: np.ndarray, cfg: Config) -> np.ndarray:
+    """Weights of the feature rows: begun from exact counts of all tokens, then one gradient step a slice of documents.
+
+    Counts and slopes are sums over tokens and slices depend on a document's tokens, so partitions change nothing.
+    """
+    spark = learn.sparkSession
 
-    weights = np.zeros((cfg.table, cfg.classes), np.float32)
-    for _ in range(cfg.rounds):
+    def observe(batches: Batches) -> np.ndarray:
+        out = np.zeros(cfg.table * cfg.classes, np.int64)
+        for codes, starts, _ in blocks(batches, 1 << 18):
+            y = class_of_code[codes].astype(np.int64)
+            out += np.bincount(np.concatenate([x.astype(np.int64) * cfg.classes + y for x in features(item[codes], starts, cfg)]), minlength=len(out))
+        return out
+
+    observed = sum_arrays(learn, observe, cfg.table * cfg.classes, "float64").reshape(cfg.table, cfg.classes)
+    weights = first_weights(observed, bias, cfg)
+    for r in range(cfg.rounds):
         begun = spark.sparkContext.broadcast(weights)
 
-        def train(batches: Batches) -> np.ndarray:
-            w, squares, used = begun.value.copy(), np.zeros(cfg.table, np.float32), np.zeros(cfg.table, np.float32)
+        def slopes(batches: Batches) -> np.ndarray:
+            w, total, used = begun.value, np.zeros((cfg.table, cfg.classes)), np.zeros(cfg.table)
             for codes, starts, _ in blocks(batches, cfg.batch):
-                f = features(item[codes], starts, cfg)
-                y = class_of_code[codes]
+                f, y = features(item[codes], starts, cfg), class_of_code[codes]
                 for a in range(0, len(codes), cfg.batch):
-                    descend(bias, w, squares, tuple(x[a : a + cfg.batch] for x in f), y[a : a + cfg.batch], cfg.rate)
+                    part, own = tuple(x[a : a + cfg.batch] for x in f), y[a : a + cfg.batch]
+                    g = softmax(bias, w, part)
+                    g[np.arange(len(own)), own] -= 1
+                    add_slopes(total, part, g)
                 for x in f:
-                    used += np.bincount(x, minlength=cfg.table).astype(np.float32)
-            return np.concatenate([(w * used[:, None]).ravel(), used])
+                    used += np.bincount(x, minlength=cfg.table)
+            return np.concatenate([total.ravel(), used])
+
+        out = sum_arrays(learn.where(F.crc32("codes") % cfg.rounds == r), slopes, cfg.table * (cfg.classes + 1), "float32").astype(np.float64)
+        weights = step(weights, out[: cfg.table * cfg.classes].reshape(cfg.table, -1), observed, out[cfg.table * cfg.classes :], cfg)
+        begun.unpersist()
+    return weights
+
+
+def suffix_bucket(cfg: Config) -> Column:
+    return (F.crc32(F.expr("substring(word, greatest(1, length(word) - 2))")) % cfg.suffixes).cast("int")
+
+
+def score(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", cfg: Config | None = None) -> DataFrame:
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score: one row per document."""
+    cfg = cfg or Config()
+    docs = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"), held_out(F.col(doc_id), cfg).alias("held_out"))
+    return judged(fit(docs, cfg))
 
-        out = sum_arrays(learn, train, cfg.table * (cfg.classes + 1), "float32")
-        used = out[cfg.table * cfg.classes :]
-        weights = np.where(used[:, None] > 0, out[: cfg.table * cfg.classes].reshape(cfg.table, -1) / np.maximum(used, 1)[:, None], weights).astype(np.float32)
 
-    shared = spark.sparkContext.broadcast(weights)
-    floor = float(np.log10(total + vocabulary + 1))
+def judged(model: Model) -> DataFrame:
+    """The documents of the model's data with their scores: head words in numpy, the others by a join with the counts."""
+    cfg, data, head = model.cfg, model.data, model.cfg.head
+    item, class_of_code, in_class, base, bias = model.item, model.class_of_code, model.in_class, model.base, model.bias
+    shared = data.sparkSession.sparkContext.broadcast(model.weights)
+    floor = float(np.log10(model.total + model.vocabulary + 1))
 
     def judge(batches: Batches) -> Batches:
         w = shared.value
@@ -303,12 +390,10 @@ def score(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", cfg: Conf
             cols = [rows.column("uid"), rows.column("doc_id"), rows.column("held_out"), pa.array(n), pa.array(np.add.reduceat((codes < head).astype(np.int64), starts)), pa.array(np.add.reduceat(base[codes], starts) - n * floor), pa.array(np.add.reduceat(lp, starts))]
             yield pa.RecordBatch.from_arrays(cols, names=["uid", "doc_id", "held_out", "n_tokens", "known", "base_part", "score_part"])
 
-    judged = data.select("uid", "doc_id", "held_out", "codes").mapInArrow(lean(judge), "uid long, doc_id long, held_out boolean, n_tokens long, known long, base_part double, score_part double")
-    kinds = class_of_item[t:]
-    seen_term = np.log10(1 - unknown[kinds] + 1e-300) - np.log10(np.maximum(mass[kinds], 1))
-    terms = spark.createDataFrame([(int(b), float(x), float(y)) for b, (x, y) in enumerate(zip(seen_term, np.log10(unknown[kinds]), strict=True))], "b int, seen double, unseen double")
-    tail = data.select("uid", F.explode("tail").alias("word")).join(counts, "word", "left").select("uid", bucket.cast("int").alias("b"), "c")
+    heads = data.select("uid", "doc_id", "held_out", "codes").mapInArrow(lean(judge), "uid long, doc_id long, held_out boolean, n_tokens long, known long, base_part double, score_part double")
+    terms = data.sparkSession.createDataFrame([(b, float(x), float(y)) for b, (x, y) in enumerate(zip(model.tail_seen, model.tail_unseen, strict=True))], "b int, seen double, unseen double")
+    tail = data.select("uid", F.explode("tail").alias("word")).join(model.counts, "word", "left").select("uid", suffix_bucket(cfg).alias("b"), "c")
     tail = tail.join(F.broadcast(terms), "b").groupBy("uid").agg(F.sum(F.log10(F.coalesce("c", F.lit(0)) + 1)).alias("tail_base"), F.count("c").alias("tail_known"), F.sum(F.when(F.col("c").isNull(), F.col("unseen")).otherwise(F.log10("c") + F.col("seen"))).alias("tail_score"))
-    rows = judged.join(tail, "uid", "left")
+    rows = heads.join(tail, "uid", "left")
     zero = F.lit(0.0)
-    return rows.select("doc_id", "held_out", "n_tokens", (F.col("known") + F.coalesce("tail_known", F.lit(0))).alias("n_known"), F.lit(total).cast("long").alias("train_tokens"), (F.col("base_part") + F.coalesce("tail_base", zero)).alias("base_score"), (F.col("score_part") + F.coalesce("tail_score", zero)).alias("score"))
+    return rows.select("doc_id", "held_out", "n_tokens", (F.col("known") + F.coalesce("tail_known", F.lit(0))).alias("n_known"), F.lit(model.total).cast("long").alias("train_tokens"), (F.col("base_part") + F.coalesce("tail_base", zero)).alias("base_score"), (F.col("score_part") + F.coalesce("tail_score", zero)).alias("score"))

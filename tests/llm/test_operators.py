@@ -133,17 +133,75 @@ def test_language_model(docs, plain, empty):
     assert maxent.score(empty, cfg=cfg).count() == 0
 
 
-def test_softmax_gradient():
+def test_language_model_ignores_partitions(docs):
+    cfg = maxent.Config(head=64, clustered=32, suffixes=16, word_classes=6, suffix_classes=4, rows=1 << 6, batch=256)
+    one, many = ({r.doc_id: r.score for r in maxent.score(docs.repartition(n), cfg=cfg).collect()} for n in (1, 7))
+    assert one.keys() == many.keys() and all(math.isclose(one[i], many[i], rel_tol=1e-6) for i in one)
+
+
+def test_language_model_is_a_distribution_and_learns(spark):
+    """After any history the probabilities of all known words and of one unknown event a rare class add up to 1; on
+    text where the next word follows from the two before, held-out documents score better than by word counts."""
+    rnd = random.Random(3)
+    follow = [rnd.randrange(40) for _ in range(40 * 40)]
+    rows = []
+    for i in range(400):
+        w = [rnd.randrange(40), rnd.randrange(40)]
+        for _ in range(60):
+            w.append(follow[w[-2] * 40 + w[-1]] if rnd.random() < 0.9 else rnd.randrange(40))
+        rows.append((i, " ".join("w%d" % x for x in w) + (" rare%d" % i if i % 5 == 0 else "")))
+    cfg = maxent.Config(head=41, clustered=41, suffixes=16, word_classes=12, suffix_classes=3, rows=1 << 10, batch=512)
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("held_out", maxent.held_out(F.col("doc_id"), cfg))
+    m = maxent.fit(df, cfg)
+    out = maxent.judged(m).where("held_out").agg(F.sum("score").alias("s"), F.sum("base_score").alias("b")).first()
+    assert out.s > 0.9 * out.b  # nearer to 0
+    head = np.flatnonzero(m.in_class)
+    word = np.bincount(m.class_of_code[head], 10.0 ** m.in_class[head], minlength=cfg.classes)
+    tail = collections.Counter()
+    for r in m.counts.collect():
+        b = zlib.crc32(bytes(r.word)[-3:]) % cfg.suffixes
+        if r.word.startswith(b"rare"):
+            tail[int(m.class_of_code[cfg.head + b])] += r.c * 10 ** m.tail_seen[b]
+    for b in range(cfg.suffixes):
+        c = int(m.class_of_code[cfg.head + b])
+        if c in tail:
+            assert math.isclose(tail[c] + 10 ** m.tail_unseen[b] + word[c], 1, rel_tol=1e-6)
+    assert all(math.isclose(x, 1, rel_tol=1e-6) for x in word[: cfg.word_classes] if x)
+    f = maxent.features(m.item[np.array([3, 5, 1, 0])], np.array([0]), cfg)
+    p = 10.0 ** np.stack([maxent.log10_of(m.bias, m.weights, f, np.full(4, c)) for c in range(cfg.classes)])
+    assert np.allclose(p.sum(axis=0), 1, atol=1e-5)
+
+
+def test_frequent_words(spark):
+    counts = spark.createDataFrame([(b"%d" % i, i // 10) for i in range(10, 200)] + [(b"x" * 200, 99)], "word binary, c long")
+    words, c = maxent.frequent(counts, maxent.Config(head=25))
+    assert words == [b"%d" % i for k in (19, 18) for i in range(10 * k, 10 * k + 10)] and list(c) == [19] * 10 + [18] * 10
+    assert len(maxent.frequent(counts, maxent.Config(head=5))[0]) == 0 and len(maxent.frequent(counts, maxent.Config())[0]) == 190
+
+
+def test_gradient_steps_lower_the_loss():
     rnd = np.random.default_rng(0)
-    bias, w = rnd.normal(size=5).astype(np.float32), rnd.normal(size=(12, 5)).astype(np.float32)
-    f = tuple(rnd.integers(0, 12, 40) for _ in range(3))
-    y = rnd.integers(0, 5, 40)
-    loss = lambda m: -np.log(maxent.softmax(bias, m, f)[np.arange(40), y]).sum()
-    before = loss(w)
-    p = maxent.softmax(bias, w, f)
-    assert np.allclose(p.sum(axis=1), 1, atol=1e-5)
-    maxent.descend(bias, w, np.zeros(12, np.float32), f, y, 0.05)
-    assert loss(w) < before
+    cfg = maxent.Config(rows=4, word_classes=3, suffix_classes=2)
+    f = tuple(rnd.integers(lo, hi, 400) for lo, hi in ((0, 4), (4, 8), (8, 16)))
+    y = np.where(rnd.random(400) < 0.6, f[0] % 5, rnd.integers(0, 5, 400))
+    observed = np.zeros((16, 5))
+    for x in f:
+        np.add.at(observed, (x, y), 1)
+    used, bias = observed.sum(axis=1), np.log(np.bincount(y, minlength=5) / 400).astype(np.float32)
+    loss = lambda m: -maxent.log10_of(bias, m, f, y).sum()
+    w = np.zeros((16, 5), np.float32)
+    for move in range(4):
+        p = maxent.softmax(bias, w, f)
+        assert np.allclose(p.sum(axis=1), 1, atol=1e-5)
+        p[np.arange(400), y] -= 1
+        total, plain = np.zeros((16, 5)), np.zeros((16, 5))
+        maxent.add_slopes(total, f, p)
+        for x in f:
+            np.add.at(plain, x, p)
+        assert np.allclose(total, plain, atol=1e-4)
+        after = maxent.first_weights(observed, bias, cfg) if move == 0 else maxent.step(w, total, observed, used, cfg)
+        assert loss(after) < loss(w)
+        w = after
 
 
 # 3
