@@ -50,7 +50,8 @@ class Config:
     suffix_classes: int = 16
     neighbours: int = 64
     rows: int = 1 << 12  # hashed rows of the one-word features; the pair feature has twice as many
-    batch: int = 1 << 14
+    block: int = 1 << 16  # tokens whose equal histories are reckoned once
+    batch: int = 1 << 12  # histories at a time, to stay in a core's cache
     start: float = 0.4  # share of a row's log odds to begin from
     rate: float = 0.5
     rounds: int = 3
@@ -150,46 +151,80 @@ def history(items: np.ndarray, starts: np.ndarray, nothing: int) -> tuple[np.nda
     return one, two
 
 
-def features(items: np.ndarray, starts: np.ndarray, cfg: Config) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Rows of the three features of each token."""
-    one, two = (x.astype(np.uint32) for x in history(items, starts, cfg.clustered + cfg.suffixes))
+def features(one: np.ndarray, two: np.ndarray, cfg: Config) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Rows of the three features of histories (the item before, the one before that)."""
+    one, two = one.astype(np.uint32), two.astype(np.uint32)
     bits = cfg.rows.bit_length() - 1
     mix = lambda x, b: ((x * np.uint32(0x9E3779B1)) >> np.uint32(32 - b)).astype(np.int32)
     return mix(one, bits), mix(two, bits) + cfg.rows, mix(one * np.uint32(0x85EBCA6B) + two, bits + 1) + 2 * cfg.rows
 
 
-def activations(bias: np.ndarray, weights: np.ndarray, f: tuple[np.ndarray, ...]) -> np.ndarray:
-    """Class scores, shifted so that the largest of each token is 0."""
-    z = weights[f[0]]
-    z += weights[f[1]]
-    z += weights[f[2]]
-    z += bias
-    z -= z.max(axis=1, keepdims=True)
-    return z
+def distinct_histories(one: np.ndarray, two: np.ndarray, cfg: Config) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct (one, two), sorted, with the index of each token's history and how often each occurs."""
+    base = cfg.clustered + cfg.suffixes + 1
+    keys, at, times = np.unique(one.astype(np.int64) * base + two, return_inverse=True, return_counts=True)
+    return keys // base, keys % base, at, times
+
+
+def pieces(n: int, size: int) -> list[slice]:
+    return [slice(a, a + size) for a in range(0, n, size)]
 
 
 def softmax(bias: np.ndarray, weights: np.ndarray, f: tuple[np.ndarray, ...]) -> np.ndarray:
-    p = activations(bias, weights, f)
+    p = weights[f[0]]
+    p += weights[f[1]]
+    p += weights[f[2]]
+    p += bias
+    p -= p.max(axis=1, keepdims=True)
     np.exp(p, out=p)
     p /= p.sum(axis=1, keepdims=True)
     return p
 
 
-def log10_of(bias: np.ndarray, weights: np.ndarray, f: tuple[np.ndarray, ...], y: np.ndarray) -> np.ndarray:
-    """log10 probability of the classes y."""
-    z = activations(bias, weights, f)
-    own = z[np.arange(len(y)), y].astype(np.float64)
-    np.exp(z, out=z)
-    return (own - np.log(z.sum(axis=1, dtype=np.float64))) / np.log(10)
+def log10_of(bias: np.ndarray, weights: np.ndarray, one: np.ndarray, two: np.ndarray, y: np.ndarray, cfg: Config) -> np.ndarray:
+    """log10 probability of the classes y after histories (one, two); each distinct history is normalised once."""
+    a, b, at, _ = distinct_histories(one, two, cfg)
+    f, whole = features(a, b, cfg), np.empty(len(a))
+    for part in pieces(len(a), cfg.batch):
+        z = weights[f[0][part]]
+        z += weights[f[1][part]]
+        z += weights[f[2][part]]
+        z += bias
+        top = z.max(axis=1, keepdims=True)
+        z -= top
+        np.exp(z, out=z)
+        whole[part] = top[:, 0] + np.log(z.sum(axis=1, dtype=np.float64))
+    own = bias[y].astype(np.float64)
+    for rows in f:
+        own += weights[rows[at], y]
+    return (own - whole[at]) / np.log(10)
 
 
-def add_slopes(total: np.ndarray, f: tuple[np.ndarray, ...], g: np.ndarray) -> None:
-    """Add each token's class slopes g to the rows of its features, in place."""
+def add_rows(total: np.ndarray, f: tuple[np.ndarray, ...], p: np.ndarray) -> None:
+    """Add each line of p to the rows of its features, in place."""
     for rows in f:
         order = np.argsort(rows.astype(np.uint16) if len(total) <= 1 << 16 else rows, kind="stable")  # 16 bits: a radix sort
         sorted_rows = rows[order]
         first = np.flatnonzero(np.concatenate([[True], sorted_rows[1:] != sorted_rows[:-1]]))
-        total[sorted_rows[first]] += np.add.reduceat(g[order], first, axis=0)
+        total[sorted_rows[first]] += np.add.reduceat(p[order], first, axis=0)
+
+
+def expected(bias: np.ndarray, weights: np.ndarray, one: np.ndarray, two: np.ndarray, cfg: Config) -> np.ndarray:
+    """Events that the model expects after these histories, by feature row and class."""
+    a, b, _, times = distinct_histories(one, two, cfg)
+    f, total = features(a, b, cfg), np.zeros((cfg.table, cfg.classes))
+    for part in pieces(len(a), cfg.batch):
+        rows = tuple(x[part] for x in f)
+        p = softmax(bias, weights, rows)
+        p *= times[part, None].astype(np.float32)
+        add_rows(total, rows, p)
+    return total
+
+
+def counted(one: np.ndarray, two: np.ndarray, y: np.ndarray, cfg: Config) -> np.ndarray:
+    """Events that occurred, by feature row and class."""
+    cells = np.concatenate([x.astype(np.int64) * cfg.classes + y for x in features(one, two, cfg)])
+    return np.bincount(cells, minlength=cfg.table * cfg.classes).reshape(cfg.table, cfg.classes)
 
 
 def first_weights(observed: np.ndarray, bias: np.ndarray, cfg: Config) -> np.ndarray:
@@ -283,7 +318,7 @@ def fit(docs: DataFrame, cfg: Config) -> Model:
 
     def neighbours(batches: Batches) -> np.ndarray:
         left, right = np.zeros(n_items * m, np.int64), np.zeros(n_items * m, np.int64)
-        for codes, starts, _ in blocks(batches, 1 << 18):
+        for codes, starts, _ in blocks(batches, cfg.block):
             x = item[codes].astype(np.int64)
             near = np.minimum(x, m - 1)
             before = np.roll(near, 1)
@@ -329,33 +364,31 @@ def trained(learn: DataFrame, item: np.ndarray, class_of_code: np.ndarray, bias:
     """
     spark = learn.sparkSession
 
+    size = (cfg.table, cfg.classes)
+
     def observe(batches: Batches) -> np.ndarray:
-        out = np.zeros(cfg.table * cfg.classes, np.int64)
-        for codes, starts, _ in blocks(batches, 1 << 18):
-            y = class_of_code[codes].astype(np.int64)
-            out += np.bincount(np.concatenate([x.astype(np.int64) * cfg.classes + y for x in features(item[codes], starts, cfg)]), minlength=len(out))
-        return out
+        out = np.zeros(size, np.int64)
+        for codes, starts, _ in blocks(batches, cfg.block):
+            out += counted(*history(item[codes], starts, cfg.clustered + cfg.suffixes), class_of_code[codes], cfg)
+        return out.ravel()
 
-    observed = sum_arrays(learn, observe, cfg.table * cfg.classes, "float64").reshape(cfg.table, cfg.classes)
+    observed = sum_arrays(learn, observe, cfg.table * cfg.classes, "float64").reshape(size)
     weights = first_weights(observed, bias, cfg)
     for r in range(cfg.rounds):
         begun = spark.sparkContext.broadcast(weights)
 
         def slopes(batches: Batches) -> np.ndarray:
-            w, total, used = begun.value, np.zeros((cfg.table, cfg.classes)), np.zeros(cfg.table)
-            for codes, starts, _ in blocks(batches, cfg.batch):
-                f, y = features(item[codes], starts, cfg), class_of_code[codes]
-                for a in range(0, len(codes), cfg.batch):
-                    part, own = tuple(x[a : a + cfg.batch] for x in f), y[a : a + cfg.batch]
-                    g = softmax(bias, w, part)
-                    g[np.arange(len(own)), own] -= 1
-                    add_slopes(total, part, g)
-                for x in f:
-                    used += np.bincount(x, minlength=cfg.table)
+            total, used = np.zeros(size), np.zeros(cfg.table)
+            for codes, starts, _ in blocks(batches, cfg.block):
+                one, two = history(item[codes], starts, cfg.clustered + cfg.suffixes)
+                seen = counted(one, two, class_of_code[codes], cfg)
+                total += expected(bias, begun.value, one, two, cfg)
+                total -= seen
+                used += seen.sum(axis=1)
             return np.concatenate([total.ravel(), used])
 
         out = sum_arrays(learn.where(F.crc32("codes") % cfg.rounds == r), slopes, cfg.table * (cfg.classes + 1), "float32").astype(np.float64)
-        weights = step(weights, out[: cfg.table * cfg.classes].reshape(cfg.table, -1), observed, out[cfg.table * cfg.classes :], cfg)
+        weights = step(weights, out[: cfg.table * cfg.classes].reshape(size), observed, out[cfg.table * cfg.classes :], cfg)
         begun.unpersist()
     return weights
 
@@ -380,12 +413,9 @@ def judged(model: Model) -> DataFrame:
 
     def judge(batches: Batches) -> Batches:
         w = shared.value
-        for codes, starts, rows in blocks(batches, cfg.batch):
-            f, y = features(item[codes], starts, cfg), class_of_code[codes]
-            lp = np.empty(len(codes))
-            for a in range(0, len(codes), cfg.batch):
-                lp[a : a + cfg.batch] = log10_of(bias, w, tuple(x[a : a + cfg.batch] for x in f), y[a : a + cfg.batch])
-            lp += in_class[codes]
+        for codes, starts, rows in blocks(batches, cfg.block):
+            one, two = history(item[codes], starts, cfg.clustered + cfg.suffixes)
+            lp = log10_of(bias, w, one, two, class_of_code[codes], cfg) + in_class[codes]
             n = np.diff(np.append(starts, len(codes)))
             cols = [rows.column("uid"), rows.column("doc_id"), rows.column("held_out"), pa.array(n), pa.array(np.add.reduceat((codes < head).astype(np.int64), starts)), pa.array(np.add.reduceat(base[codes], starts) - n * floor), pa.array(np.add.reduceat(lp, starts))]
             yield pa.RecordBatch.from_arrays(cols, names=["uid", "doc_id", "held_out", "n_tokens", "known", "base_part", "score_part"])

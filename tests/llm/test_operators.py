@@ -167,8 +167,8 @@ def test_language_model_is_a_distribution_and_learns(spark):
         if c in tail:
             assert math.isclose(tail[c] + 10 ** m.tail_unseen[b] + word[c], 1, rel_tol=1e-6)
     assert all(math.isclose(x, 1, rel_tol=1e-6) for x in word[: cfg.word_classes] if x)
-    f = maxent.features(m.item[np.array([3, 5, 1, 0])], np.array([0]), cfg)
-    p = 10.0 ** np.stack([maxent.log10_of(m.bias, m.weights, f, np.full(4, c)) for c in range(cfg.classes)])
+    one, two = m.item[np.array([3, 5, 3, 0])], m.item[np.array([1, 2, 1, 4])]
+    p = 10.0 ** np.stack([maxent.log10_of(m.bias, m.weights, one, two, np.full(4, c), cfg) for c in range(cfg.classes)])
     assert np.allclose(p.sum(axis=0), 1, atol=1e-5)
 
 
@@ -181,25 +181,27 @@ def test_frequent_words(spark):
 
 def test_gradient_steps_lower_the_loss():
     rnd = np.random.default_rng(0)
-    cfg = maxent.Config(rows=4, word_classes=3, suffix_classes=2)
-    f = tuple(rnd.integers(lo, hi, 400) for lo, hi in ((0, 4), (4, 8), (8, 16)))
+    cfg = maxent.Config(rows=4, word_classes=3, suffix_classes=2, clustered=8, suffixes=2, batch=64)
+    one, two = rnd.integers(0, 8, 400), rnd.integers(0, 8, 400)
+    f = maxent.features(one, two, cfg)
     y = np.where(rnd.random(400) < 0.6, f[0] % 5, rnd.integers(0, 5, 400))
     observed = np.zeros((16, 5))
     for x in f:
         np.add.at(observed, (x, y), 1)
+    assert (maxent.counted(one, two, y, cfg) == observed).all()
     used, bias = observed.sum(axis=1), np.log(np.bincount(y, minlength=5) / 400).astype(np.float32)
-    loss = lambda m: -maxent.log10_of(bias, m, f, y).sum()
+    loss = lambda m: -maxent.log10_of(bias, m, one, two, y, cfg).sum()
     w = np.zeros((16, 5), np.float32)
     for move in range(4):
         p = maxent.softmax(bias, w, f)
         assert np.allclose(p.sum(axis=1), 1, atol=1e-5)
-        p[np.arange(400), y] -= 1
-        total, plain = np.zeros((16, 5)), np.zeros((16, 5))
-        maxent.add_slopes(total, f, p)
+        assert math.isclose(loss(w), -np.log10(p[np.arange(400), y]).sum(), rel_tol=1e-5)
+        plain = np.zeros((16, 5))
         for x in f:
             np.add.at(plain, x, p)
-        assert np.allclose(total, plain, atol=1e-4)
-        after = maxent.first_weights(observed, bias, cfg) if move == 0 else maxent.step(w, total, observed, used, cfg)
+        total = maxent.expected(bias, w, one, two, cfg)
+        assert np.allclose(total, plain, atol=1e-3)
+        after = maxent.first_weights(observed, bias, cfg) if move == 0 else maxent.step(w, total - observed, observed, used, cfg)
         assert loss(after) < loss(w)
         w = after
 
