@@ -88,7 +88,56 @@ def test_license_filter_is_exact():
     rnd, vocabulary = random.Random(1), sorted(idf)
     for _ in range(3000):
         found = rnd.sample(vocabulary, rnd.randint(1, 8))
-        assert m.best(found) is None or not m.chosen.isdisjoint(found)
+        assert m.best(m.line(found)[None], np.array([m.heavier({}, found)])) is None or not m.chosen.isdisjoint(found)
+
+
+def test_license_runs_against_brute_force():
+    """Every run of lines that is short enough, by plain cosines."""
+    rnd = random.Random(5)
+    idf = {t: 1.0 + rnd.random() for t in sorted({t for _, x in licenses.TEMPLATES for t in licenses.terms(x)})}
+    m = licenses.Matcher(licenses.TEMPLATES, idf, 2.0, 0.75)
+    vectors = []
+    for name, text in licenses.TEMPLATES:
+        v = {t: c * idf[t] for t, c in collections.Counter(licenses.terms(text)).items()}
+        vectors.append((name, v, math.sqrt(sum(x * x for x in v.values()))))
+
+    def plain(text):
+        lines, hits = [x for line in text.split("\n") if (x := licenses.terms(line))], []
+        spans = [lines[i:j] for i in range(len(lines)) for j in range(i + 1, len(lines) + 1) if j == i + 1 or sum(map(len, lines[i:j])) <= m.longest]
+        for span in [*spans, lines]:
+            w = {t: c * idf.get(t, 2.0) for t, c in collections.Counter(t for x in span for t in x).items()}
+            norm = math.sqrt(sum(x * x for x in w.values()))
+            for name, v, size in vectors:
+                dot = sum(x * w.get(t, 0.0) for t, x in v.items()) / size
+                if dot / norm >= 0.75:
+                    hits.append((round(dot * dot / norm, 9), dot / norm, name))
+        return max(hits, default=(0, None, None))
+
+    for _ in range(40):
+        words = licenses.terms(rnd.choice(licenses.TEMPLATES)[1])[:60]
+        words = [x for x in words if rnd.random() < 0.9] + [b"code%d" % rnd.randrange(9) for _ in range(rnd.randrange(20))]
+        text = "\n".join(b" ".join(words[i : i + 7]).decode() for i in range(0, len(words), 7))
+        got, want = m.scan(text), plain(text)
+        assert got[0] == want[2] and (got[1] is None or math.isclose(got[1], want[1], rel_tol=1e-9))
+
+
+def test_sibling_licences_and_whole_texts(spark):
+    import textwrap
+
+    gnu = "This program is free software{} you can redistribute it and/or modify\nit under the terms of the GNU {}General Public License as published by\nthe Free Software Foundation{} either version {} of the License, or\n(at your option) any later version."
+    text = {n: max((t for m, t in licenses.TEMPLATES if m == n), key=len) for n in ("MIT", "ISC", "BSD-2-Clause", "BSD-3-Clause")}
+    head = "Copyright (c) 2019, Jane Roe. All rights reserved.\n\n"
+    files = [
+        ("MIT", "The MIT License\n\n" + head + textwrap.fill(text["MIT"], 78)), ("ISC", head + textwrap.fill(text["ISC"], 72)),
+        ("GPL-2.0", gnu.format(";", "", ";", 2)), ("GPL-3.0", gnu.format(":", "", ",", 3)), ("AGPL-3.0", gnu.format(":", "Affero ", ",", 3)), ("LGPL-2.1", gnu.format(";", "Lesser ", ";", "2.1")),
+        ("BSD-2-Clause", head + textwrap.fill(text["BSD-2-Clause"], 78)), ("BSD-3-Clause", head + textwrap.fill(text["BSD-3-Clause"].replace("the copyright holder nor the names of its", "Example Inc. nor the names of its"), 78)),
+        ("GPL-3.0", "                    GNU GENERAL PUBLIC LICENSE\n                       Version 3, 29 June 2007\n\n Copyright (C) 2007 Free Software Foundation, Inc. <https://fsf.org/>\n Everyone is permitted to copy and distribute verbatim copies\n of this license document, but changing it is not allowed.\n" + "\n".join(f"clause {i} says that and this of the work" for i in range(300))),
+        (None, "This agreement lets you read the handbook.\nYou may not copy it."),
+    ]
+    code = "\n".join(f"value{i} = compute{i}(left{i}, right{i})" for i in range(60))
+    rows = [(i, t) for i, (_, t) in enumerate(files)] + [(100 + i, textwrap.indent(t, " * ") + "\n" + code) for i, (_, t) in enumerate(files)]
+    got = {r.id: r.license for r in licenses.scan(spark.createDataFrame(rows, "id long, text string"), keep=("id",)).collect()}
+    assert got == {i + k: n for i, (n, _) in enumerate(files) for k in (0, 100)}
 
 
 def test_root_licence_is_inherited(spark):
