@@ -20,7 +20,8 @@ def op1_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     notice of their own speak for their directory."""
     path = F.concat_ws("/", F.coalesce("source", F.lit("")), F.floor(F.col("doc_id") / 1000), F.floor(F.col("doc_id") / 100), F.concat(F.col("doc_id").cast("string"), F.lit(".txt")))
     docs = table(spark, sf_dir, "documents").select("doc_id", path.alias("path"), "text")
-    out = licenses.inherit(licenses.scan(docs, keep=("doc_id", "path")), speaks=F.lit(True))
+    scanned = stash(licenses.scan(docs, keep=("doc_id", "path")), "licenses")  # read three times
+    out = licenses.inherit(scanned, speaks=F.lit(True))
     return out.select("doc_id", "path", "license", "origin", "cosine", "levels_up")
 
 
