@@ -160,10 +160,10 @@ def features(one: np.ndarray, two: np.ndarray, cfg: Config) -> tuple[np.ndarray,
 
 
 def distinct_histories(one: np.ndarray, two: np.ndarray, cfg: Config) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Distinct (one, two), sorted, with the index of each token's history and how often each occurs."""
-    base = cfg.clustered + cfg.suffixes + 1
-    keys, at, times = np.unique(one.astype(np.int64) * base + two, return_inverse=True, return_counts=True)
-    return keys // base, keys % base, at, times
+    """Distinct (one, two), sorted by first feature row, with the index of each token's history and how often each occurs."""
+    bits = (cfg.clustered + cfg.suffixes).bit_length()
+    keys, at, times = np.unique((features(one, two, cfg)[0].astype(np.int64) << 2 * bits) | (one.astype(np.int64) << bits) | two, return_inverse=True, return_counts=True)
+    return keys >> bits & (1 << bits) - 1, keys & (1 << bits) - 1, at, times
 
 
 def pieces(n: int, size: int) -> list[slice]:
@@ -201,24 +201,25 @@ def log10_of(bias: np.ndarray, weights: np.ndarray, one: np.ndarray, two: np.nda
 
 
 def add_rows(total: np.ndarray, f: tuple[np.ndarray, ...], p: np.ndarray) -> None:
-    """Add each line of p to the rows of its features, in place."""
-    for rows in f:
-        order = np.argsort(rows.astype(np.uint16) if len(total) <= 1 << 16 else rows, kind="stable")  # 16 bits: a radix sort
-        sorted_rows = rows[order]
-        first = np.flatnonzero(np.concatenate([[True], sorted_rows[1:] != sorted_rows[:-1]]))
-        total[sorted_rows[first]] += np.add.reduceat(p[order], first, axis=0)
-
-
-def expected(bias: np.ndarray, weights: np.ndarray, one: np.ndarray, two: np.ndarray, cfg: Config) -> np.ndarray:
-    """Events that the model expects after these histories, by feature row and class."""
+    """Add each line of p to the rows of its features, in place; the first feature's rows are sorted already."""
+    for i, rows in enumerate(f):
+        lines = p
+        if i:
+            order = np.argsort(rows.astype(np.uint16) if len(total) <= 1 << 16 else rows, kind="stable")  # 16 bits: a radix sort
+            rows, lines = rows[order], p[order]
+        first = np.flatnonzero(np.concatenate([[True], rows[1:] != rows[:-1]]))
+        total[rows[first]] += np.add.reduceat(lines, first, axis=0)
+
+
+def expect(total: np.ndarray, bias: np.ndarray, weights: np.ndarray, one: np.ndarray, two: np.ndarray, cfg: Config) -> None:
+    """Add the events that the model expects after these histories, by feature row and class, in place."""
     a, b, _, times = distinct_histories(one, two, cfg)
-    f, total = features(a, b, cfg), np.zeros((cfg.table, cfg.classes))
+    f = features(a, b, cfg)
     for part in pieces(len(a), cfg.batch):
         rows = tuple(x[part] for x in f)
         p = softmax(bias, weights, rows)
         p *= times[part, None].astype(np.float32)
         add_rows(total, rows, p)
-    return total
 
 
 def counted(one: np.ndarray, two: np.ndarray, y: np.ndarray, cfg: Config) -> np.ndarray:
@@ -382,7 +383,7 @@ def trained(learn: DataFrame, item: np.ndarray, class_of_code: np.ndarray, bias:
             for codes, starts, _ in blocks(batches, cfg.block):
                 one, two = history(item[codes], starts, cfg.clustered + cfg.suffixes)
                 seen = counted(one, two, class_of_code[codes], cfg)
-                total += expected(bias, begun.value, one, two, cfg)
+                expect(total, bias, begun.value, one, two, cfg)
                 total -= seen
                 used += seen.sum(axis=1)
             return np.concatenate([total.ravel(), used])

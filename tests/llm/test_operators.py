@@ -248,7 +248,8 @@ def test_gradient_steps_lower_the_loss():
         plain = np.zeros((16, 5))
         for x in f:
             np.add.at(plain, x, p)
-        total = maxent.expected(bias, w, one, two, cfg)
+        total = np.zeros((16, 5))
+        maxent.expect(total, bias, w, one, two, cfg)
         assert np.allclose(total, plain, atol=1e-3)
         after = maxent.first_weights(observed, bias, cfg) if move == 0 else maxent.step(w, total - observed, observed, used, cfg)
         assert loss(after) < loss(w)
