@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 from jsonshape.llm.common import SPACE, WORD, stash, words
 
-LINE_SHARE, MIN_TEXTS, KEEP_SHARE = 0.05, 20, 0.3
+LINE_SHARE, MIN_TEXTS, KEEP_SHARE = 0.05, 8, 0.3
 
 
 def let(value: Column, then: Callable[[Column], Column]) -> Column:
