@@ -76,6 +76,21 @@ def drop_path(spark: SparkSession, path: str) -> None:
     where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
+ARROW_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+def small_batches(spark: SparkSession, rows: int = 2000) -> str:
+    """Lower the session's Arrow batch size (a setting made to be changed at run time) where it is larger, and give the old one.
+
+    A batch of texts stands several times in an executor, in direct buffers of the JVM and in the worker. Results do not
+    depend on it. It stays lowered, since stages run lazily; who called puts it back when results are written.
+    """
+    old = spark.conf.get(ARROW_ROWS)
+    if not 0 < int(old) <= rows:
+        spark.conf.set(ARROW_ROWS, str(rows))
+    return old
+
+
 def words(text: Column) -> Column:
     """Array of the words of a text; null and empty texts have none."""
     return F.array_remove(F.split(F.coalesce(text, F.lit("")), SPACE + "+"), "")
