@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from jsonshape.llm import chaining, gather, jaccard, mixing, packing, quality
-from jsonshape.llm.common import new_path, stash, temporary
+from jsonshape.llm.common import ARROW_ROWS, new_path, small_batches, stash, temporary
 from jsonshape.llm.queries import tokenizer_file
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
@@ -29,6 +29,7 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of documents linked by five-word Jaccard similarity of 0.8 or more, the one with the smallest id."""
+    small_batches(spark)
     linked = stash(jaccard.link(docs, k=NEAR_WORDS, percent=NEAR_PERCENT), "groups")
     gone = linked.where("component_id <> doc_id").select("doc_id").distinct()
     bits = gather.bloom(gone)  # of fixed size: only the texts that it lets through meet the exact join
@@ -38,6 +39,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without the passages that one with a smaller id holds too."""
+    small_batches(spark)
     found = stash(chaining.passages(docs), "passages")
     return _documents(chaining.remove(docs, found))
 
@@ -48,19 +50,24 @@ def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    small_batches(spark)
     return packing.pack(docs, tokenizer_file, remember=REMEMBER, stay_warm=False)
 
 
 STAGES = [("quality_rules", quality_rules), ("near_duplicates", near_duplicates), ("repeated_passages", repeated_passages), ("source_mix", source_mix), ("packing", packed)]
-#: SQL cannot express the stages; tests hold each against a brute-force version.
+#: SQL cannot express the stages; tests/llm/test_pipeline.py holds them against brute force.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for name, stage in STAGES:
-        path = new_path(spark, f"pipeline-{name}")
-        with temporary(spark):
-            stage(spark, docs, sf_dir).write.parquet(path)
-        docs = spark.read.parquet(path)
+    rows = small_batches(spark)
+    try:
+        for name, stage in STAGES:
+            path = new_path(spark, f"pipeline-{name}")
+            with temporary(spark):
+                stage(spark, docs, sf_dir).write.parquet(path)
+            docs = spark.read.parquet(path)
+    finally:
+        spark.conf.set(ARROW_ROWS, rows)
     return docs
