@@ -70,6 +70,24 @@ def temporary(spark: SparkSession) -> Iterator[None]:
         spark.sparkContext._jvm.System.gc()
 
 
+_STAGE: list[str] = []
+
+
+@contextlib.contextmanager
+def after_stage(spark: SparkSession, docs: DataFrame) -> Iterator[None]:
+    """Around a stage whose `docs` are the written result of the stage before: what that one stashed is removed first,
+    with its shuffles, but for tables that `docs` reads (a stage that was not written in between)."""
+    read = docs.inputFiles() if _STAGE else []
+    for path in [x for x in _STAGE if x in _STASHED and not any(x.rsplit("/", 1)[-1] in f for f in read)]:
+        drop_path(spark, path)
+        _STASHED.remove(path)
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+    known = set(_STASHED)
+    yield
+    _STAGE[:] = [x for x in _STASHED if x not in known or x in _STAGE]
+
+
 def drop_path(spark: SparkSession, path: str) -> None:
     """Remove a table of the shared folder once nothing reads it any more."""
     where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
