@@ -102,3 +102,22 @@ def test_entity_scopes(spark, sf):
     rows = {(r.option, r.scope): r.entities for r in QUERIES["entity_scopes"](spark, sf).collect()}
     assert rows["collections", "$"] == rows["root", "$"] == 5 and rows["every_tuple", "$.payload"] == 5
     assert ("root", "$.payload.items[*]") not in rows and rows["collections", "$.payload.items[*]"] == 1
+
+
+def twice_the_lines(sf, to):
+    """A copy of the tables whose lineitem holds each row twice, so that ids made of its columns collide."""
+    import shutil
+
+    for f in os.listdir(sf):
+        shutil.copy(f"{sf}/{f}", to)
+    duckdb.sql(f"COPY (SELECT * FROM '{sf}/lineitem.parquet' UNION ALL SELECT * FROM '{sf}/lineitem.parquet') TO '{to}/lineitem.parquet' (FORMAT parquet)")
+    return str(to)
+
+
+@pytest.mark.parametrize("name", ["cover_merge_W8", "single_W8"])
+def test_records_that_share_an_id_count_once_each(spark, sf, tmp_path, name):
+    d = twice_the_lines(sf, tmp_path)
+    n = {t: duckdb.sql(f"SELECT count(*) FROM '{d}/{t}.parquet'").fetchall()[0][0] for t in ("lineitem", "orders", "nation")}
+    got = {r.truth: (r.n_entities, r.n_truths, r.n, r.n_admitted) for r in QUERIES[name](spark, d).collect()}
+    truths = 1 if name == "cover_merge_W8" else 6
+    assert all(got[t] == (1, truths, k, k) for t, k in n.items())
