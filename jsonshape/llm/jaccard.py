@@ -37,6 +37,8 @@ from jsonshape.llm.gather import bloom, in_bloom, sum_arrays
 from jsonshape.llm.shingles import U, text_hashes, windows
 
 CELL_BITS, HIST = 22, 256
+#: A part of a set that holds so many or more: its size is not known, and the bound by histograms lets such a set through.
+FULL = 255
 Batches = Iterator[pa.RecordBatch]
 
 
@@ -85,7 +87,7 @@ def choose_matches(classes: np.ndarray, n: int, percent: int, most_l: int, verif
     costs = []
     for matches in range(1, most_l + 1):
         length = prefix_length(n, percent, matches)
-        if length < matches:
+        if length < matches or matches > -(-percent * n // 100):  # linked sets may share no more
             break
         costs.append(scanned[length - 1] * (1 + verify_cost * np.sqrt(n) / matches))
     return int(np.argmin(costs)) + 1 if costs else 1
@@ -106,7 +108,7 @@ def signatures(docs: DataFrame, k: int, percent: int, classes: np.ndarray, most_
                 order = np.argsort(c, kind="stable")  # sets are sorted by hash already
                 matches = choose_matches(c[order], len(s), percent, most_l) if len(s) else 1
                 hist = np.bincount((s & U(HIST - 1)).astype(np.int64), minlength=HIST)
-                row = (len(s), digest(s) if len(s) else None, matches, s[order[: prefix_length(len(s), percent, matches)]].view(np.int64), np.minimum(hist, 65535).astype(np.uint16).tobytes())
+                row = (len(s), digest(s) if len(s) else None, matches, s[order[: prefix_length(len(s), percent, matches)]].view(np.int64), np.minimum(hist, FULL).astype(np.uint8).tobytes())
                 for column, value in zip(out[2:], row, strict=True):
                     column.append(value)
             yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(out, schema, strict=True)], schema=schema)
@@ -186,8 +188,8 @@ def cross_pairs(hits: DataFrame, percent: int) -> DataFrame:
                 lone = ~near[a:b] & (doc[a:b] != leader[a:b])
                 if b - a < 2 or not lone.any() or (c == c[0]).all():
                     continue
-                hist = np.frombuffer(b"".join(hists[int(a) : int(b)].to_pylist()), np.uint16).reshape(-1, HIST)
-                full = (hist == 65535).any(axis=1)
+                hist = np.frombuffer(b"".join(hists[int(a) : int(b)].to_pylist()), np.uint8).reshape(-1, HIST)
+                full = (hist == FULL).any(axis=1)
                 at = np.arange(b - a)
                 for i in np.flatnonzero(lone):
                     other = np.flatnonzero((c != c[i]) & (doc[a:b] != leader[a:b]) & (~lone | (at < i)))
@@ -259,16 +261,16 @@ def relative_pairs(postings: DataFrame, percent: int, leaders: bool) -> DataFram
                 if leaders:
                     held = held if len(held[0]) else [c[:1] for c in fresh]
                 else:
+                    before = len(held[0]) - s  # of earlier batches
                     held = [np.concatenate(x) for x in zip(held, fresh, strict=True)]
                 if not len(held[0]):
                     continue
                 for i in range(s, away if leaders else e):
                     one = tuple(c[i] for c in cols)
-                    ok = can(one, held)
-                    if i < away and not leaders:
-                        ok &= held[3] < one[3]
+                    met = held if leaders or i >= away else [c[: before + i] for c in held]  # those that came before it
+                    ok = can(one, met)
                     if ok.any():
-                        other = held[3][ok]
+                        other = met[3][ok]
                         left.append(np.stack([np.minimum(one[3], other), np.maximum(one[3], other)]))
             if left:
                 a, c = np.concatenate(left, axis=1)
@@ -306,9 +308,9 @@ def compared(pairs: DataFrame, narrow: DataFrame, sets: Sets, percent: int, slac
     def bound(batches: Batches) -> Batches:
         for b in batches:
             if b.num_rows:
-                x, y = (np.frombuffer(b"".join(b.column(c).to_pylist()), np.uint16).reshape(-1, HIST) for c in ("ha", "hb"))
+                x, y = (np.frombuffer(b"".join(b.column(c).to_pylist()), np.uint8).reshape(-1, HIST) for c in ("ha", "hb"))
                 most = np.minimum(x, y).sum(axis=1, dtype=np.int64)
-                full = (x == 65535).any(axis=1) | (y == 65535).any(axis=1)
+                full = (x == FULL).any(axis=1) | (y == FULL).any(axis=1)
                 ok = full | (most >= need(b.column("na").to_numpy(), b.column("nb").to_numpy(), percent, slack))
                 yield b.select(["a", "b", "na", "nb"]).filter(pa.array(ok))
 
@@ -329,7 +331,7 @@ def links_of(found: DataFrame, percent: int) -> DataFrame:
 
 
 def link(docs: DataFrame, k: int = 3, percent: int = 90, doc_id: str = "doc_id", text: str = "text", most_l: int = 4) -> DataFrame:
-    """doc_id, n_shingles, component_id (the smallest doc_id reachable by links), n_links (of its set, as far as looked for)."""
+    """doc_id, n_shingles, component_id (the smallest doc_id reachable by links)."""
     docs = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).where("doc_id is not null")
     sigs = stash(signatures(docs, k, percent, sketch(docs, k), most_l), "signatures")
     # equal sets are one: its label is the least doc_id, its uid names it (one doc_id may stand on two texts)
@@ -374,8 +376,7 @@ def link(docs: DataFrame, k: int = 3, percent: int = 90, doc_id: str = "doc_id",
 
     final = comps.toDF("uid", "_c")
     label = final.join(classes.select("uid", "doc_id"), "uid").groupBy("_c").agg(F.min("doc_id").alias("component_id"))
-    degree = links.select(F.explode(F.array("a", "b")).alias("uid")).groupBy("uid").agg(F.count("*").alias("n_links"))
-    known = classes.join(final.join(label, "_c").drop("_c"), "uid", "left").join(degree, "uid", "left")
-    known = known.select("set_id", F.coalesce("component_id", "doc_id").alias("component_id"), "n_links")
+    known = classes.join(final.join(label, "_c").drop("_c"), "uid", "left")
+    known = known.select("set_id", F.coalesce("component_id", "doc_id").alias("component_id"))
     out = sigs.select("doc_id", "n", "set_id").join(known, "set_id", "left")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
+    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))

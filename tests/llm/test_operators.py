@@ -13,7 +13,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from jsonshape.llm import chaining, gather, jaccard, licenses, maxent, mixing, packing, quality, queries, sharding, topk, warc
-from jsonshape.llm.common import components, sorted_groups
+from jsonshape.llm.common import ARROW_ROWS, components, sorted_groups
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
@@ -652,3 +652,30 @@ def test_results_do_not_depend_on_batches(spark, docs):
         assert (sorted(map(tuple, jaccard.link(docs, k=2, percent=50).collect())), sorted(map(str, chaining.passages(docs).collect()))) == whole
     finally:
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", size)
+
+
+def test_jaccard_pairs_across_batches(spark):
+    """Documents of one posting that arrive in unlike batches, the larger id first."""
+    rows = [(1, 7, 0, 4, 100, 50, False, 50), (1, 7, 1, 4, 100, 3, False, 3), (1, 7, 2, 4, 100, 20, False, 20)]
+    df = spark.createDataFrame(rows, "center long, token long, pos int, m long, n long, doc long, home boolean, comp long")
+    old = spark.conf.get(ARROW_ROWS)
+    try:
+        for size in ("1", "2", "100"):
+            spark.conf.set(ARROW_ROWS, size)
+            assert sorted(map(tuple, jaccard.relative_pairs(df, 90, leaders=False).collect())) == [(3, 20), (3, 50), (20, 50)]
+    finally:
+        spark.conf.set(ARROW_ROWS, old)
+
+
+def test_jaccard_asks_no_more_matches_than_links_may_share():
+    for percent in (30, 50, 80, 90):
+        for n in range(1, 40):
+            for c in (0, 8, 40):
+                assert jaccard.choose_matches(np.full(n, c), n, percent, 4) <= max(1, -(-percent * n // 100))
+
+
+def test_jaccard_of_sets_beyond_the_histogram(spark):
+    words = [f"w{i}" for i in range(90_000)]
+    rows = [(2, " ".join(words)), (1, " ".join(words[4_000:])), (3, " ".join(words[:60_000]))]
+    got = {r.doc_id: r.component_id for r in jaccard.link(spark.createDataFrame(rows, "doc_id long, text string"), k=1).collect()}
+    assert got == {1: 1, 2: 1, 3: 3}
