@@ -108,12 +108,10 @@ def matches(postings: DataFrame) -> DataFrame:
             lead_doc, lead_pos = np.repeat(doc[first], size), np.repeat(pos[first], size)
             prev_doc, prev_pos = np.concatenate([doc[:1], doc[:-1]]), np.concatenate([pos[:1], pos[:-1]])
             prev_doc[first], prev_pos[first] = doc[first], pos[first]
-            new = first
             if held and held[:2] == (seed[0], salt[0]):
                 lead_doc[: size[0]], lead_pos[: size[0]] = held[2], held[3]
                 prev_doc[0], prev_pos[0] = held[4], held[5]
-                new = first[1:]
-            new = new[salt[new] > 0]
+            new = np.flatnonzero((salt > 0) & (doc == lead_doc))  # all occurrences in a leader: none of them is matched here
             a, c = doc != lead_doc, (doc != prev_doc) & (prev_doc != lead_doc)
             held = (seed[-1], salt[-1], lead_doc[-1], lead_pos[-1], doc[-1], pos[-1])
             if a.any() or len(new):

@@ -679,3 +679,18 @@ def test_jaccard_of_sets_beyond_the_histogram(spark):
     rows = [(2, " ".join(words)), (1, " ".join(words[4_000:])), (3, " ".join(words[:60_000]))]
     got = {r.doc_id: r.component_id for r in jaccard.link(spark.createDataFrame(rows, "doc_id long, text string"), k=1).collect()}
     assert got == {1: 1, 2: 1, 3: 3}
+
+
+def test_passages_across_a_line_that_its_salt_leader_holds_twice(spark):
+    part = lambda s, n: " ".join(f"{s}{j}" for j in range(n))
+    salts = max(16, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    salt = lambda d: int(chaining.mixed(np.array([d]).view(chaining.U))[0]) % salts
+    last = next(d for d in range(100, 200) if salt(d) not in map(salt, range(5)))
+    a, line, b = part("a", 24), part("line", 24), part("b", 24)
+    own = iter(range(10_000))
+    doc = lambda *x: " ".join([part(f"own{next(own)}_", 60), *x, part(f"own{next(own)}_", 60)])
+    rows = [(0, doc(a, line)), (1, doc(line, b)), (2, doc(a, line, b)), (3, doc(a, line)), (4, doc(line, b))]
+    rows += [(d, doc(line)) for d in range(5, 60) if salt(d) != salt(last)]
+    rows.append((last, doc(line, part("between", 80), a, line, b)))
+    found = [r for r in chaining.passages(spark.createDataFrame(rows, "doc_id long, text string")).collect() if r.doc_id == last]
+    assert {w for r in found for w in range(r.start_word, r.end_word)} >= set(range(164, 236)) and {r.ref_id for r in found} == {2}
