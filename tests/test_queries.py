@@ -121,3 +121,15 @@ def test_records_that_share_an_id_count_once_each(spark, sf, tmp_path, name):
     got = {r.truth: (r.n_entities, r.n_truths, r.n, r.n_admitted) for r in QUERIES[name](spark, d).collect()}
     truths = 1 if name == "cover_merge_W8" else 6
     assert all(got[t] == (1, truths, k, k) for t, k in n.items())
+
+
+def test_edits_of_more_types_than_a_driver_should_hold(spark, sf, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from jsonshape.plans import experiments
+
+    rows = spark.range(20_600).select("id", F.concat(F.lit('{"k'), "id", F.lit('":1}')).alias("json"), F.lit(None).cast("string").alias("truth"))
+    monkeypatch.setitem(experiments.WORKLOADS, "many", lambda s, d: rows)
+    got = {r.algorithm: (r.failing_types, r.edits) for r in experiments.edits_needed(spark, sf, ("many",)).collect()}
+    assert got["cover_merge"] == (0, 0)
+    assert got["key_merge"][0] > 20_000 and got["key_merge"][0] == got["key_merge"][1]  # each is one more optional key
